@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 
 from roadmatch.llm.common import by_batch, column, sliced, text_of, texts_of, widened
 
-CACHE_PIECES = 400_000
+CACHE_PIECES = 800_000
 
 
 def byte_alphabet() -> list[str]:
@@ -65,9 +65,12 @@ class PairIndexBpe:
         self.pieces = regex.compile(_tokenizer_assets.PATTERN).findall
         self.loose_space = re.compile(r" (?!\S)").search
         self.cache_pieces = cache_pieces
-        self.known: dict[str, list[int]] = {}
-        self.lead: dict[str, tuple[bytes, bytes]] = {}
-        self.inner: dict[str, tuple[bytes, bytes]] = {}
+        self.written = [str(i) for i in range(self.size)]
+        self.lead: dict[str, bytes] = {}
+        self.inner: dict[str, bytes] = {}
+        self.odd: dict[tuple[str, str], bytes] = {}  # runs that are not decoded to themselves
+        # A comma or stop after a letter or digit, at the end of a run, is a piece of its own.
+        self.stops = {c: f",{','.join(map(str, self.encode(c)))}".encode() for c in ",."}
 
     def rank_of(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Rank of each pair, -1 for none."""
@@ -75,12 +78,12 @@ class PairIndexBpe:
         at = np.minimum(np.searchsorted(self.codes, code), len(self.codes) - 1)
         return np.where(self.codes[at] == code, self.ranks[at], -1)
 
-    def encode_pieces(self, pieces: list[str]) -> list[np.ndarray]:
-        """Ids of each piece."""
+    def encode_pieces(self, pieces: list[str]) -> tuple[list[int], list[int]]:
+        """The pieces' ids in a row, and where each piece's begin (and the last ends)."""
         raw = [p.encode() for p in pieces]
         sizes = np.array([len(r) for r in raw], np.int64)
         if not sizes.sum():
-            return [np.empty(0, np.int64) for _ in raw]
+            return [], [0] * (len(raw) + 1)
         sym = self.of_byte[np.frombuffer(b"".join(raw), np.uint8)]
         n = len(sym)
         ends = np.cumsum(sizes)
@@ -111,7 +114,8 @@ class PairIndexBpe:
         while active:
             r = heapq.heappop(active)
             lists = index.pop(r)
-            at = np.unique(np.concatenate(lists)) if len(lists) > 1 else lists[0]
+            at = np.sort(np.concatenate(lists) if len(lists) > 1 else lists[0])
+            at = at[np.r_[True, at[1:] != at[:-1]]]
             a, b = self.left[r], self.right[r]
             at = at[alive[at] & (sym[at] == a) & (after[at] >= 0)]
             at = at[sym[after[at]] == b]
@@ -129,51 +133,86 @@ class PairIndexBpe:
             before[then[then >= 0]] = at[then >= 0]
             prior = before[at]
             prior = prior[prior >= 0]
-            add(np.unique(np.concatenate((prior, at))))
+            add(np.concatenate((prior, at)))
         ids = sym[alive]
         left = np.concatenate(([0], np.cumsum(alive)))[np.r_[0, ends]]
-        return [ids[lo:hi] for lo, hi in zip(left[:-1].tolist(), left[1:].tolist(), strict=True)]
+        return ids.tolist(), left.tolist()
 
     def decode(self, ids) -> str:
         names, special = self.bytes_of, self.bytes_of_special
         return b"".join(special.get(i) or names[i] for i in ids).decode("utf-8", "replace")
 
-    def learn(self, runs: set[str], into: dict[str, tuple[bytes, bytes]], prefix: str) -> None:
-        """Enter the written ids and decoded bytes of runs."""
-        cut = {run: self.pieces(prefix + run) for run in runs}
-        new = list({p for ps in cut.values() for p in ps} - self.known.keys())
-        if len(self.known) + len(new) > self.cache_pieces:
-            self.known = {p: self.known[p] for ps in cut.values() for p in ps if p in self.known}
-        self.known.update((p, i.tolist()) for p, i in zip(new, self.encode_pieces(new), strict=True))
-        for run, ps in cut.items():
-            ids = self.known[ps[0]] if len(ps) == 1 else [i for p in ps for i in self.known[p]]
-            into[run] = ",".join(map(str, ids)).encode(), b"".join(map(self.bytes_of.__getitem__, ids))
+    def learn(self, runs: set[str], into: dict[str, bytes], prefix: str) -> None:
+        """Enter the written ids of runs, and decode each once: those that don't give themselves back are kept apart."""
+        stops = self.stops
+        stemmed = [r for r in runs if r[-1:] in stops and r[-2:-1].isalnum()]
+        rest = runs.difference(stemmed)
+        rest.update(stem for r in stemmed if (stem := r[:-1]) not in into)
+        name = self.written.__getitem__
+        single = [r for r in rest if r.isalpha()]  # one piece each
+        ids, at = self.encode_pieces([prefix + r for r in single])
+        text = [*map(name, ids)]
+        into.update([(r, ",".join(text[lo:hi]).encode()) for r, lo, hi in zip(single, at[:-1], at[1:], strict=True)])
+        runs_of = [(single, [[i] for i in range(len(single))], ids, at)]
+        mixed = list(rest.difference(single))
+        cut = [self.pieces(prefix + r) for r in mixed]
+        new = {p: i for i, p in enumerate(dict.fromkeys(p for ps in cut for p in ps))}
+        ids, at = self.encode_pieces(list(new))
+        own = [[new[p] for p in ps] for ps in cut]
+        for r, ps in zip(mixed, own, strict=True):
+            into[r] = ",".join([name(i) for p in ps for i in ids[at[p] : at[p + 1]]]).encode()
+        runs_of.append((mixed, own, ids, at))
+        names = self.bytes_of.__getitem__
+        for group, own, ids, at in runs_of:
+            whole = b"".join(map(names, ids))  # decoded all at once; one by one only if something differs
+            if whole != "".join([prefix + r for r in group] if group is single else list(new)).encode():
+                for r, ps in zip(group, own, strict=True):
+                    back = b"".join([names(i) for p in ps for i in ids[at[p] : at[p + 1]]])
+                    if back != (prefix + r).encode():
+                        self.odd[prefix, r] = back
+        into.update([(r, into[r[:-1]] + stops[r[-1]]) for r in stemmed])
 
     def write_ids(self, texts: list[str]) -> list[tuple[bytes, bytes]]:
         """For each text its ids, joined by commas, and the bytes decoded from them.
 
         A piece never spans the place before a space that a visible character
-        follows, so such a text is cut there and runs met before are not merged
-        again.
+        follows, so such a text is cut there and runs met before are neither
+        merged nor decoded again.
         """
         plain = []
         for t in texts:
             special = self.special_split is not None and any(s in t for s in self.special)
             plain.append(None if special or self.loose_space(t) else t.split(" "))
-        first, later = {w[0] for w in plain if w}, {x for w in plain if w for x in w[1:]}
-        if len(self.inner) + len(self.lead) + len(later.difference(self.inner)) > self.cache_pieces:  # what is in use stays
-            self.inner = {x: self.inner[x] for x in later.intersection(self.inner)}
-            self.lead = {x: self.lead[x] for x in first.intersection(self.lead)}
-        self.learn(first.difference(self.lead), self.lead, "")
-        self.learn(later.difference(self.inner), self.inner, " ")
+        found = [w and [self.lead.get(w[0]), *map(self.inner.get, w[1:])] for w in plain]
+        holes = [(w, v) for w, v in zip(plain, found, strict=True) if w and None in v]
+        if holes:
+            first = {w[0] for w, v in holes if v[0] is None}
+            later = {x for w, v in holes for x, y in zip(w[1:], v[1:], strict=True) if y is None}
+            if len(self.inner) + len(self.lead) + len(later) > self.cache_pieces:  # what is in use stays
+                both = [(w, v) for w, v in zip(plain, found, strict=True) if w]
+                self.inner = {x: y for w, v in both for x, y in zip(w[1:], v[1:], strict=True) if y is not None}
+                self.lead = {w[0]: v[0] for w, v in both if v[0] is not None}
+                self.odd = {k: v for k, v in self.odd.items() if k[1] in (self.inner if k[0] else self.lead)}
+            self.learn(first, self.lead, "")
+            self.learn(later, self.inner, " ")
+            get = self.inner.__getitem__
+            for w, v in holes:
+                if v[0] is None:
+                    v[0] = self.lead[w[0]]
+                if None in v:
+                    v[1:] = [get(x) if y is None else y for x, y in zip(w[1:], v[1:], strict=True)]
         out = []
-        for t, w in zip(texts, plain, strict=True):
+        for t, w, v in zip(texts, plain, found, strict=True):
             if w is None:
                 ids = self.encode(t)
                 out.append((",".join(map(str, ids)).encode(), self.decode(ids).encode()))
                 continue
-            parts = [self.lead[w[0]], *map(self.inner.__getitem__, w[1:])]
-            out.append((b",".join([p for p, _ in parts if p]), b"".join([d for _, d in parts])))
+            written = b",".join(v if all(v) else [x for x in v if x])
+            if self.odd:
+                back = b"".join([self.odd.get(("", w[0]), w[0].encode()), *(self.odd.get((" ", x), b" " + x.encode()) for x in w[1:])])
+            else:
+                back = t.encode()  # each run was decoded to itself
+            out.append((written, back))
         return out
 
     def encode(self, text: str) -> list[int]:
@@ -184,8 +223,9 @@ class PairIndexBpe:
             elif part:
                 cut = self.pieces(part)
                 names = list(dict.fromkeys(cut))
-                got = dict(zip(names, self.encode_pieces(names), strict=True))
-                ids += [i for p in cut for i in got[p].tolist()]
+                got, at = self.encode_pieces(names)
+                place = {p: i for i, p in enumerate(names)}
+                ids += [i for p in cut for i in got[at[place[p]] : at[place[p] + 1]]]
         return ids
 
 
@@ -203,7 +243,7 @@ def encode_digests(docs: DataFrame, path: str) -> DataFrame:
 
     def work(batch: pa.RecordBatch):
         own, ids, texts = coder(path), column(batch, "doc_id").to_pylist(), texts_of(batch)
-        for lo, hi in sliced(texts, 16_000_000):
+        for lo, hi in sliced(texts, 6_000_000):
             got = own.write_ids(texts[lo:hi])
             yield pa.RecordBatch.from_arrays(
                 [
@@ -223,7 +263,7 @@ def encode_ids(docs: DataFrame, path: str) -> DataFrame:
 
     def work(batch: pa.RecordBatch):
         own, texts = coder(path), texts_of(batch)
-        for lo, hi in sliced(texts, 16_000_000):
+        for lo, hi in sliced(texts, 6_000_000):
             ids = [list(map(int, x.split(b","))) if x else [] for x, _ in own.write_ids(texts[lo:hi])]
             yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), pa.array(ids, pa.list_(pa.int32()))], names=[*names, new])
 

@@ -41,7 +41,7 @@ from roadmatch.llm.common import column, scratch_dir, sliced, text_of, texts_of
 MAGIC = b"TKS1"
 HEAD = struct.Struct("<4sB32sqq")
 SEGMENT_BYTES = 4 << 20
-CACHE_WORDS = 300_000
+CACHE_WORDS = 800_000
 
 
 class WordEncoder:
@@ -64,39 +64,69 @@ class WordEncoder:
         single = (c for c in "~^|;:!?" if len(self.library.encode(c, add_special_tokens=False).ids) == 1)
         self.bar = next(single, None)
         self.bar_id = self.library.encode(self.bar, add_special_tokens=False).ids[0] if self.bar else None
+        one = lambda c: np.array(self.library.encode(c, add_special_tokens=False).ids, "<u4").tobytes()
+        self.lower = all(one(c) == one(c.lower()) for c in ("AZ", "Qx", "MIT"))
+        # A comma or stop after a letter or digit, at the end of a run, is a piece of its own.
+        self.stops = {c.encode(): one(c) for c in ",." if one(f"a{c}") == one("a") + one(c) and one(f"7{c}") == one("7") + one(c)}
+        # Bytes that are ASCII letters only are left alone before the model sees them, where these show it.
+        model = self.library.model.tokenize
+        probes = ("hello", "aaaaaa", "thtionering", "zq")
+        self.model = model if self.lower and all([x.id for x in model(w)] == self.library.encode(w, add_special_tokens=False).ids for w in probes) else None
         self.cache: dict[bytes, bytes] = {}
         self.cache_words = cache_words
 
     def learn(self, words: list[bytes]) -> None:
-        """Enter the ids of words. Most go to the library together, set apart by a one-id mark."""
-        plain = [w for w in words if self.bar and self.bar.encode() not in w and not any(m in w for m in self.marks)]
+        """Enter the ids of words, which end with what the tokenizer splits off, or go to the library."""
+        cache, stops = self.cache, self.stops
+        stemmed = [w for w in words if w[-1:] in stops and (w[-2:-1].isalnum() or len(w) > 1 and w[-2] > 127 and w[:-1].decode()[-1].isalnum())]
+        rest = set(words).difference(stemmed)
+        rest.update(stem for w in stemmed if (stem := w[:-1]) not in cache)
+        self.ask(list(rest))
+        cache.update([(w, cache[w[:-1]] + stops[w[-1:]]) for w in stemmed])
+
+    def ask(self, words: list[bytes]) -> None:
+        """Enter the library's ids. A word of plain letters needs only its model; most others go to it
+        together, set apart by a one-id mark."""
+        cache, model = self.cache, self.model
+        rest = []
+        for w in words:
+            if model and w.isalpha():
+                cache[w] = pack_ids([x.id for x in model(w.decode())])
+            else:
+                rest.append(w)
+        plain = [w for w in rest if self.bar and self.bar.encode() not in w and not any(m in w for m in self.marks)]
         for lo in range(0, len(plain), 500):
             part = plain[lo : lo + 500]
             ids = np.array(self.library.encode_batch_fast([f" {self.bar} ".join([w.decode() for w in part])], add_special_tokens=False)[0].ids, "<u4")
             cuts = np.flatnonzero(ids == self.bar_id).tolist()
             data = ids.tobytes()
-            self.cache.update((w, data[4 * a : 4 * b]) for w, a, b in zip(part, [0, *(c + 1 for c in cuts)], [*cuts, len(ids)], strict=True))
-        rest = list(set(words).difference(plain))
+            cache.update([(w, data[4 * a : 4 * b]) for w, a, b in zip(part, [0, *(c + 1 for c in cuts)], [*cuts, len(ids)], strict=True)])
+        rest = list(set(rest).difference(plain))
         if rest:
             got = self.library.encode_batch_fast([w.decode() for w in rest], add_special_tokens=False)
-            self.cache.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(rest, got, strict=True))
+            cache.update((w, pack_ids(e.ids)) for w, e in zip(rest, got, strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         raw = [t.encode() for t in texts]
-        words = [r.split() for r in raw]
-        cache, used = self.cache, set().union(*map(set, words))
-        missing = used.difference(cache)
-        if len(cache) + len(missing) > self.cache_words:  # what is in use stays
-            cache = self.cache = {w: cache[w] for w in used.difference(missing)}
-        self.learn(list(missing))
-        out = []
-        for r, w, t in zip(raw, words, texts, strict=True):
-            if any(m in r for m in self.marks):
-                out.append(np.array(self.library.encode(t, add_special_tokens=False).ids, "<u4").tobytes())
-            else:
-                out.append(b"".join(map(cache.__getitem__, w)))
-        return out
+        words = [r.lower().split() for r in raw] if self.lower else [r.split() for r in raw]
+        get = self.cache.get
+        found = [[*map(get, w)] for w in words]
+        missing = {w for ws, vs in zip(words, found, strict=True) if None in vs for w, v in zip(ws, vs, strict=True) if v is None}
+        if missing:
+            if len(self.cache) + len(missing) > self.cache_words:  # what is in use stays
+                self.cache = {w: v for ws, vs in zip(words, found, strict=True) for w, v in zip(ws, vs, strict=True) if v is not None}
+            self.learn(list(missing))
+            get = self.cache.__getitem__
+            found = [[get(w) if v is None else v for w, v in zip(ws, vs, strict=True)] if None in vs else vs for ws, vs in zip(words, found, strict=True)]
+        return [
+            pack_ids(self.library.encode(t, add_special_tokens=False).ids) if any(m in r for m in self.marks) else b"".join(vs)
+            for r, vs, t in zip(raw, found, texts, strict=True)
+        ]
+
+
+def pack_ids(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
 
 
 @lru_cache(maxsize=4)
@@ -170,7 +200,7 @@ def train_dictionary(docs: DataFrame, path: str, end_id: int, sample_docs: int,
 
 
 def write(
-    docs: DataFrame, folder: str, path: str, end_id: int, *, level: int = 3, sample_docs: int = 400, sample_chars: int = 20_000, dict_bytes: int = 32_768
+    docs: DataFrame, folder: str, path: str, end_id: int, *, level: int = 1, sample_docs: int = 400, sample_chars: int = 20_000, dict_bytes: int = 32_768
 ) -> str:
     """Encode every whole text and write the store in ascending doc_id order."""
     spark = docs.sparkSession
@@ -181,7 +211,10 @@ def write(
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, part, done = encoder(path), TaskContext.get().partitionId(), 0
-        packer = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(dictionary) if dictionary else None)
+        learned = zstandard.ZstdCompressionDict(dictionary) if dictionary else None
+        if learned:
+            learned.precompute_compress(level)
+        packer = zstandard.ZstdCompressor(level=level, dict_data=learned)
         end = np.array([end_id], "<u4").tobytes()
         doc_ids: list = []
         counts: list = []
