@@ -27,8 +27,8 @@ EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Z
 IP = r"(?:\G|(?<![0-9]))[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9](?:[\x20-]?[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-#: A token that begins with a letter, a digit, + or #.
-TOKEN = r"(?<=[\x20\x09-\x0D])[A-Za-z0-9+#][^\x20\x09-\x0D]*+"
+#: A token with a digit that begins with a letter, a digit, + or #.
+TOKEN = r"(?<=[\x20\x09-\x0D])(?=[^0-9\x20\x09-\x0D]*+[0-9])[A-Za-z0-9+#][^\x20\x09-\x0D]*+"
 
 ROUNDS = 3
 LEAST_SCORE = 0.8
@@ -98,19 +98,31 @@ def written(items: Column) -> Column:
     return F.array_join(F.transform(items, lambda s: F.concat_ws(":", F.element_at(names, s["kind"] + 1), s["start"], s["end"])), ",")
 
 
-def occurrences(rows: DataFrame) -> DataFrame:
-    """doc_key, start, end, pattern, value, seed: base spans and other tokens with digits, by the two words before them."""
-    cand = rows.where(F.col("t").rlike("[0-9]") | (F.size("base") > 0))
+def with_instances(rows: DataFrame) -> DataFrame:
+    """rows with occ: base spans and other tokens with digits, each with up to 80 characters before it."""
     trimmed = F.transform(spans(F.col("t"), TOKEN), lambda s: F.struct(s["start"].alias("start"), F.regexp_replace(s["match"], r"[^A-Za-z0-9]+$", "").alias("value")))
     tokens = F.filter(trimmed, lambda s: F.length(digits(s["value"])) >= LEAST_DIGITS)
     apart = F.filter(tokens, lambda s: ~F.exists("base", lambda b: (b["start"] < s["start"] + F.length(s["value"])) & (s["start"] < b["end"])))
-    seeds = F.transform("base", lambda b: F.struct(b["start"].alias("start"), F.substring(F.col("t"), b["start"] + 1, b["end"] - b["start"]).alias("value"), F.lit(True).alias("seed")))
-    others = F.transform(apart, lambda s: F.struct(s["start"].alias("start"), s["value"].alias("value"), F.lit(False).alias("seed")))
-    each = cand.select("doc_key", "t", F.explode(F.concat(seeds, others)).alias("s"))
-    before = F.substring(F.col("t"), F.greatest(F.col("s.start") - 79, F.lit(1)), F.least(F.col("s.start"), F.lit(80)))
-    left = F.regexp_extract(F.lower(before), r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+$", 0)
+
+    def before(start: Column) -> Column:
+        return F.substring(F.col("t"), F.greatest(start - 79, F.lit(1)), F.least(start, F.lit(80)))
+
+    def instance(start: Column, value: Column, seed: bool) -> Column:
+        return F.struct(start.alias("start"), value.alias("value"), before(start).alias("before"), F.lit(seed).alias("seed"))
+
+    seeds = F.transform("base", lambda b: instance(b["start"], F.substring(F.col("t"), b["start"] + 1, b["end"] - b["start"]), True))
+    others = F.transform(apart, lambda s: instance(s["start"], s["value"], False))
+    none = F.expr("CAST(array() AS array<struct<start:int,value:string,before:string,seed:boolean>>)")
+    found = F.when(F.col("t").rlike("[0-9]"), F.concat(seeds, others)).when(F.size("base") > 0, seeds).otherwise(none)
+    return rows.select("doc_key", "base", found.alias("occ"))
+
+
+def occurrences(rows: DataFrame) -> DataFrame:
+    """doc_key, start, end, pattern, value, seed: instances by the two words before them."""
+    each = rows.select("doc_key", F.explode("occ").alias("s"))
+    left = F.regexp_extract(F.lower("s.before"), r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+$", 0)
     return (
-        each.select("doc_key", "s.*", F.regexp_replace(F.trim(left), r"[\x20\x09-\x0D]+", " ").alias("pattern"))
+        each.select("doc_key", "s.start", "s.value", "s.seed", F.regexp_replace(F.trim(left), r"[\x20\x09-\x0D]+", " ").alias("pattern"))
         .where((F.col("pattern") != "") & ~F.col("pattern").rlike("[0-9]"))
         .select("doc_key", "start", (F.col("start") + F.length("value")).alias("end"), "pattern", F.lower("value").alias("value"), "seed")
     )
@@ -138,7 +150,7 @@ def scored(graph: DataFrame, rounds: int, least_score: float, least_known: int)
 def find_personal_data(docs: DataFrame, *, rounds: int = ROUNDS, least_score: float = LEAST_SCORE, least_known: int = LEAST_KNOWN) -> DataFrame:
     """One row a document: counts of base kinds, digest of base spans, all spans, number found by context."""
     key = F.struct(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_of()).alias("h")).alias("doc_key")
-    rows = base_spans(docs.select("doc_id", "text", key), ["doc_key"])
+    rows = stored(with_instances(base_spans(docs.select("doc_id", "text", key), ["doc_key"])), "spans")  # the only pass over the texts
     seen = stored(occurrences(rows), "contexts")
     graph = seen.groupBy("pattern", "value").agg(F.max("seed").alias("seed"))
     patterns = scored(graph, rounds, least_score, least_known)

@@ -37,6 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from roadmatch.llm.common import column, scratch_dir, sliced, text_of, texts_of
+from roadmatch.llm.pair_bpe import byte_alphabet
 
 MAGIC = b"TKS1"
 HEAD = struct.Struct("<4sB32sqq")
@@ -72,6 +73,12 @@ class WordEncoder:
         model = self.library.model.tokenize
         probes = ("hello", "aaaaaa", "thtionering", "zq")
         self.model = model if self.lower and all([x.id for x in model(w)] == self.library.encode(w, add_special_tokens=False).ids for w in probes) else None
+        # Letters up to U+00FF are composed already; the model sees the stand-ins of their bytes.
+        table = dict(enumerate(byte_alphabet()))
+        probes = ("élan", "schön", "ñÇÀ", "ß")
+        seen = [x.lower().encode().decode("latin-1").translate(table) for x in probes]
+        same = self.model and all([x.id for x in model(a)] == self.library.encode(b, add_special_tokens=False).ids for a, b in zip(seen, probes, strict=True))
+        self.bytewise = table if same else None
         self.cache: dict[bytes, bytes] = {}
         self.cache_words = cache_words
 
@@ -92,6 +99,8 @@ class WordEncoder:
         for w in words:
             if model and w.isalpha():
                 cache[w] = pack_ids([x.id for x in model(w.decode())])
+            elif self.bytewise and (t := w.decode()).isalpha() and max(t) <= "\xff":
+                cache[w] = pack_ids([x.id for x in model(t.lower().encode().decode("latin-1").translate(self.bytewise))])
             else:
                 rest.append(w)
         plain = [w for w in rest if self.bar and self.bar.encode() not in w and not any(m in w for m in self.marks)]
