@@ -184,10 +184,20 @@ class PairIndexBpe:
             special = self.special_split is not None and any(s in t for s in self.special)
             plain.append(None if special or self.loose_space(t) else t.split(" "))
         found = [w and [self.lead.get(w[0]), *map(self.inner.get, w[1:])] for w in plain]
-        holes = [(w, v) for w, v in zip(plain, found, strict=True) if w and None in v]
-        if holes:
-            first = {w[0] for w, v in holes if v[0] is None}
-            later = {x for w, v in holes for x, y in zip(w[1:], v[1:], strict=True) if y is None}
+        lists, places, unknown = [], [], []
+        for w, v in zip(plain, found, strict=True):
+            at = -1
+            try:
+                while w:
+                    at = v.index(None, at + 1)
+                    lists.append(v)
+                    places.append(at)
+                    unknown.append(w[at])
+            except ValueError:
+                pass
+        if unknown:
+            first = {x for x, i in zip(unknown, places, strict=True) if not i}
+            later = {x for x, i in zip(unknown, places, strict=True) if i}
             if len(self.inner) + len(self.lead) + len(later) > self.cache_pieces:  # what is in use stays
                 both = [(w, v) for w, v in zip(plain, found, strict=True) if w]
                 self.inner = {x: y for w, v in both for x, y in zip(w[1:], v[1:], strict=True) if y is not None}
@@ -195,12 +205,9 @@ class PairIndexBpe:
                 self.odd = {k: v for k, v in self.odd.items() if k[1] in (self.inner if k[0] else self.lead)}
             self.learn(first, self.lead, "")
             self.learn(later, self.inner, " ")
-            get = self.inner.__getitem__
-            for w, v in holes:
-                if v[0] is None:
-                    v[0] = self.lead[w[0]]
-                if None in v:
-                    v[1:] = [get(x) if y is None else y for x, y in zip(w[1:], v[1:], strict=True)]
+            lead, inner = self.lead, self.inner
+            for v, i, x in zip(lists, places, unknown, strict=True):
+                v[i] = inner[x] if i else lead[x]
         out = []
         for t, w, v in zip(texts, plain, found, strict=True):
             if w is None:

@@ -36,7 +36,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import column, scratch_dir, sliced, text_of, texts_of
+from roadmatch.llm.common import column, scratch_dir, sliced, text_of
 from roadmatch.llm.pair_bpe import byte_alphabet
 
 MAGIC = b"TKS1"
@@ -115,22 +115,33 @@ class WordEncoder:
             got = self.library.encode_batch_fast([w.decode() for w in rest], add_special_tokens=False)
             cache.update((w, pack_ids(e.ids)) for w, e in zip(rest, got, strict=True))
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as little-endian unsigned 32-bit integers."""
-        raw = [t.encode() for t in texts]
+    def encode(self, raw: list[bytes]) -> list[bytes]:
+        """Ids of each text (given in UTF-8) as little-endian unsigned 32-bit integers."""
         words = [r.lower().split() for r in raw] if self.lower else [r.split() for r in raw]
         get = self.cache.get
         found = [[*map(get, w)] for w in words]
-        missing = {w for ws, vs in zip(words, found, strict=True) if None in vs for w, v in zip(ws, vs, strict=True) if v is None}
-        if missing:
+        lists, places, unknown = [], [], []
+        for ws, vs in zip(words, found, strict=True):
+            at = -1
+            try:
+                while True:
+                    at = vs.index(None, at + 1)
+                    lists.append(vs)
+                    places.append(at)
+                    unknown.append(ws[at])
+            except ValueError:
+                pass
+        if unknown:
+            missing = set(unknown)
             if len(self.cache) + len(missing) > self.cache_words:  # what is in use stays
                 self.cache = {w: v for ws, vs in zip(words, found, strict=True) for w, v in zip(ws, vs, strict=True) if v is not None}
             self.learn(list(missing))
-            get = self.cache.__getitem__
-            found = [[get(w) if v is None else v for w, v in zip(ws, vs, strict=True)] if None in vs else vs for ws, vs in zip(words, found, strict=True)]
+            cache = self.cache
+            for vs, at, w in zip(lists, places, unknown, strict=True):
+                vs[at] = cache[w]
         return [
-            pack_ids(self.library.encode(t, add_special_tokens=False).ids) if any(m in r for m in self.marks) else b"".join(vs)
-            for r, vs, t in zip(raw, found, texts, strict=True)
+            pack_ids(self.library.encode(r.decode(), add_special_tokens=False).ids) if any(m in r for m in self.marks) else b"".join(vs)
+            for r, vs in zip(raw, found, strict=True)
         ]
 
 
@@ -196,10 +207,13 @@ def train_dictionary(docs: DataFrame, path: str, end_id: int, sample_docs: int,
     The sample is the rows with the smallest hash of the id. Nothing if the
     sample is too small to train on.
     """
-    rows = docs.where(F.length("text").between(1, sample_chars)).orderBy(F.xxhash64("doc_id"), "doc_id").select("text").limit(sample_docs).collect()
+    h = F.xxhash64("doc_id")
+    lowest = docs.select(h.alias("h")).orderBy("h").limit(sample_docs).agg(F.max("h")).first()[0]  # numbers only
+    rows = docs.where((h <= lowest) & F.length("text").between(1, sample_chars)).select(h.alias("h"), "text").limit(2 * sample_docs).collect() if lowest is not None else []
+    rows.sort()
     own = encoder(path)
     end = np.array([end_id], "<u4").tobytes()
-    samples = [narrow(x + end, own.width) for x in own.encode([r.text for r in rows])]
+    samples = [narrow(x + end, own.width) for x in own.encode([r.text.encode() for r in rows])]
     if len(samples) < 16 or sum(map(len, samples)) < 10 * dict_bytes:
         return b""
     try:
@@ -241,7 +255,7 @@ def write(
             return pa.RecordBatch.from_pydict(row, SEGMENTS)
 
         for batch in batches:
-            ids, texts = column(batch, "doc_id").to_pylist(), texts_of(batch)
+            ids, texts = column(batch, "doc_id").to_pylist(), column(batch, "text").cast(pa.binary()).to_pylist()
             for lo, hi in sliced(texts):
                 for d, code in zip(ids[lo:hi], own.encode(texts[lo:hi]), strict=True):
                     code += end
