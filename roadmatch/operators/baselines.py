@@ -28,7 +28,7 @@ def near_edges(fixes: DataFrame, edges: DataFrame, radius: float) -> DataFrame:
 def nearest_edges(fixes: DataFrame, edges: DataFrame, radius: float = 200.0) -> DataFrame:
     """The nearest edge of each fix; ties to the smaller id."""
     near = near_edges(fixes, edges, radius)
-    best = near.groupBy("trip_id", "seq").agg(F.min(F.struct(F.round("d", 6).alias("d"), "edge_id")).alias("b"), F.first("x").alias("x"), F.first("y").alias("y"))
+    best = near.groupBy("trip_id", "seq").agg(F.min(F.struct(F.round("d", 6).alias("near"), "edge_id", "d")).alias("b"), F.first("x").alias("x"), F.first("y").alias("y"))
     return best.select("trip_id", "seq", "x", "y", "b.edge_id", "b.d")
 
 

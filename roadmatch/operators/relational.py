@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-BY_SEQ = Window.partitionBy("trip_id").orderBy("seq")
+def by_seq():
+    """The order of fixes in their trip."""
+    return Window.partitionBy("trip_id").orderBy("seq")
 
 
 def bbox(fixes: DataFrame, x0: float, y0: float, x1: float, y1: float) -> DataFrame:
@@ -18,9 +20,9 @@ def min_samples(fixes: DataFrame, least: int) -> DataFrame:
 
 def steps(fixes: DataFrame) -> DataFrame:
     """Each fix with the distance from the one before, the distance so far, and the rolling mean of three steps."""
-    d = F.sqrt(F.pow(F.col("x") - F.lag("x").over(BY_SEQ), F.lit(2.0)) + F.pow(F.col("y") - F.lag("y").over(BY_SEQ), F.lit(2.0)))
+    d = F.sqrt(F.pow(F.col("x") - F.lag("x").over(by_seq()), F.lit(2.0)) + F.pow(F.col("y") - F.lag("y").over(by_seq()), F.lit(2.0)))
     s = fixes.withColumn("step_m", d)
-    return s.withColumn("so_far_m", F.coalesce(F.sum("step_m").over(BY_SEQ.rowsBetween(Window.unboundedPreceding, 0)), F.lit(0.0))).withColumn("rolling_m", F.avg("step_m").over(BY_SEQ.rowsBetween(-2, 0)))
+    return s.withColumn("so_far_m", F.coalesce(F.sum("step_m").over(by_seq().rowsBetween(Window.unboundedPreceding, 0)), F.lit(0.0))).withColumn("rolling_m", F.avg("step_m").over(by_seq().rowsBetween(-2, 0)))
 
 
 def split_by_gap(rows: DataFrame, key: str, ts: str, most_seconds: int, order: str) -> DataFrame:

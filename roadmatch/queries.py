@@ -419,7 +419,7 @@ def m_gap_pairs(spark, d):
 
 
 @query(FIX + f""", {sql.EDGES.strip()}, ne AS (SELECT trip_id, seq, edge_id, {sql.distance("fx.x", "fx.y", "e.ax", "e.ay", "e.bx", "e.by_")} AS d FROM fx JOIN e ON fx.x BETWEEN least(e.ax, e.bx) - 201 AND greatest(e.ax, e.bx) + 201 AND fx.y BETWEEN least(e.ay, e.by_) - 201 AND greatest(e.ay, e.by_) + 201)
-  SELECT trip_id, seq, edge_id, round(round(d, 6), 4) AS d FROM (SELECT *, row_number() OVER (PARTITION BY trip_id, seq ORDER BY round(d, 6), edge_id) AS r FROM ne WHERE round(d, 6) < 200) WHERE r = 1""")
+  SELECT trip_id, seq, edge_id, round(d, 4) AS d FROM (SELECT *, row_number() OVER (PARTITION BY trip_id, seq ORDER BY round(d, 6), edge_id) AS r FROM ne WHERE round(d, 6) < 200) WHERE r = 1""")
 def b_nearest_edge(spark, d):
     return baselines.nearest_edges(fx.order_fixes(spark, d), fx.city_edges(spark, d)).select("trip_id", "seq", "edge_id", *r4("d"))
 

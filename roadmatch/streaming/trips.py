@@ -64,7 +64,7 @@ def replay(spark: SparkSession, sf_dir: str, plan: Callable[[DataFrame], DataFra
     folder = shared_folder(spark, "events")
     ev = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
     ev.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(folder)
-    return run_to_end(plan(read_events(spark, folder)), "complete" if plan is not sessions else "append")
+    return run_to_end(plan(read_events(spark, folder)), "complete")
 
 
 TRIP = StructType([StructField(n, t) for n, t in (("trip_id", LongType()), ("seq", IntegerType()), ("x", DoubleType()), ("y", DoubleType()))])
