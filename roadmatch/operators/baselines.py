@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from roadmatch import schema
-from roadmatch.functions.geometry import point_polyline
+from roadmatch.operators.candidates import measured
 from roadmatch.operators.stitching import MOST_SHARED, PATHS, Roads, snap, trace_trip
 
 
@@ -22,7 +22,7 @@ def near_edges(fixes: DataFrame, edges: DataFrame, radius: float) -> DataFrame:
     e = edges.select("edge_id", "shape", F.explode(F.sequence(cell(F.array_min(xs)) - 1, cell(F.array_max(xs)) + 1)).alias("cx"), ys.alias("ys"))
     e = e.select("edge_id", "shape", "cx", F.explode(F.sequence(cell(F.array_min("ys")) - 1, cell(F.array_max("ys")) + 1)).alias("cy"))
     f = fixes.select("trip_id", "seq", "x", "y", cell(F.col("x")).alias("cx"), cell(F.col("y")).alias("cy"))
-    return f.join(e, ["cx", "cy"]).select("trip_id", "seq", "x", "y", "edge_id", point_polyline(F.col("x"), F.col("y"), F.col("shape")).alias("d")).where(F.round("d", 6) < radius)
+    return measured(f.join(e, ["cx", "cy"]).select("trip_id", "seq", "x", "y", "edge_id", "shape"), "shape", "d", radius)
 
 
 def nearest_edges(fixes: DataFrame, edges: DataFrame, radius: float = 200.0) -> DataFrame:

@@ -36,6 +36,21 @@ def line_distances(row: np.ndarray, px: np.ndarray, py: np.ndarray, off: np.ndar
     return np.minimum.reduceat(np.sqrt(ex * ex + ey * ey), starts) if len(starts) else np.zeros(0)
 
 
+def measured(rows: DataFrame, line: str, name: str, limit: float, keep_line: bool = False) -> DataFrame:
+    """rows (with x, y and a polyline column) with the distance of the point to the line, below limit."""
+    fields = [f for f in rows.schema.fields if keep_line or f.name != line]
+
+    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            col = dict(zip(b.schema.names, b.columns, strict=True))
+            off, x, y = lists_of(col[line], "x", "y")
+            d = line_distances(np.arange(b.num_rows), col["x"].to_numpy(), col["y"].to_numpy(), off, x, y)
+            out = pa.RecordBatch.from_arrays([*(col[f.name] for f in fields), pa.array(d)], names=[*(f.name for f in fields), name])
+            yield out.filter(pa.array(np.round(d, 6) < limit))
+
+    return rows.mapInArrow(measure, T.StructType([*fields, T.StructField(name, T.DoubleType())]))
+
+
 def trip_lines(fixes: DataFrame) -> DataFrame:
     """One row a trip: pts, array of (seq, x, y) in order."""
     return fixes.groupBy("trip_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y"))).alias("pts"))
@@ -59,15 +74,8 @@ def near_vertices(trips: DataFrame, vertices: DataFrame, d_max: float) -> DataFr
     )
     cells = trips.select("trip_id", "pts", F.explode(F.array_distinct(F.flatten(F.transform(pieces, grid)))).alias("c")).select("trip_id", "pts", "c.*")
     v = vertices.select("vertex_id", "x", "y", cell(F.col("x")).alias("cx"), cell(F.col("y")).alias("cy"))
-
-    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            off, x, y = lists_of(b.column(1), "x", "y")
-            d = line_distances(np.arange(b.num_rows), b.column(3).to_numpy(), b.column(4).to_numpy(), off, x, y)
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(d)], names=["trip_id", "pts", "vertex_id", "d"]).filter(pa.array(np.round(d, 6) < d_max))
-
-    joined = cells.join(v, ["cx", "cy"]).select("trip_id", "pts", "vertex_id", "x", "y")
-    return joined.mapInArrow(measure, T.StructType([*joined.schema.fields[:3], T.StructField("d", T.DoubleType())]))
+    joined = cells.join(v, ["cx", "cy"]).select("trip_id", "vertex_id", "x", "y", "pts")
+    return measured(joined, "pts", "d", d_max, keep_line=True)
 
 
 def trip_segments(near: DataFrame, segments: DataFrame) -> DataFrame:
@@ -117,8 +125,8 @@ def by_point_only(fixes: DataFrame, segments: DataFrame, cfg: MatchConfig) -> Da
     reach = segments.select("seg_id", "poly", F.explode(F.sequence(cell(F.array_min(xs)) - 1, cell(F.array_max(xs)) + 1)).alias("cx"), ys.alias("ys"))
     reach = reach.select("seg_id", "poly", "cx", F.explode(F.sequence(cell(F.array_min("ys")) - 1, cell(F.array_max("ys")) + 1)).alias("cy"))
     f = fixes.select("trip_id", "seq", "x", "y", cell(F.col("x")).alias("cx"), cell(F.col("y")).alias("cy"))
-    out = f.join(reach, ["cx", "cy"]).select("trip_id", "seq", "seg_id", point_polyline(F.col("x"), F.col("y"), F.col("poly")).alias("d_point"))
-    return out.where(F.round("d_point", 6) < d)
+    joined = f.join(reach, ["cx", "cy"]).select("trip_id", "seq", "x", "y", "seg_id", "poly")
+    return measured(joined, "poly", "d_point", d).select("trip_id", "seq", "seg_id", "d_point")
 
 
 def empty_fixes(fixes: DataFrame, candidates: DataFrame) -> DataFrame:

@@ -600,7 +600,7 @@ def st_sliding(spark, d):
 
 
 @query("""WITH g AS (SELECT *, CASE WHEN epoch(ts) - lag(epoch(ts)) OVER w < 86400 THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
-  s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS from_s, count(*) AS n FROM s GROUP BY user_id, session""")
+  s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS from_s, count(*) AS n FROM s GROUP BY user_id, session HAVING max(ts) + INTERVAL 25 HOUR <= (SELECT max(ts) FROM events)""")
 def st_session(spark, d):
     from roadmatch.streaming import trips as st
 

@@ -60,11 +60,15 @@ def run_to_end(out: DataFrame, mode: str = "complete", checkpoint: str | None =
 
 
 def replay(spark: SparkSession, sf_dir: str, plan: Callable[[DataFrame], DataFrame], files: int = 4) -> DataFrame:
-    """Run a streaming plan over the events, cut in time order into files that arrive one by one."""
+    """Run a streaming plan over the events, cut in time order into files that arrive one by one.
+
+    Sessions are given once the watermark has passed their end; the last of a
+    user may still be open when the events end.
+    """
     folder = shared_folder(spark, "events")
     ev = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
     ev.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(folder)
-    return run_to_end(plan(read_events(spark, folder)), "complete")
+    return run_to_end(plan(read_events(spark, folder)), "append" if plan is sessions else "complete")
 
 
 TRIP = StructType([StructField(n, t) for n, t in (("trip_id", LongType()), ("seq", IntegerType()), ("x", DoubleType()), ("y", DoubleType()))])
