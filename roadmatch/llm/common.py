@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -61,6 +62,18 @@ def sliced(texts: list[str], most_chars: int = 4_000_000) -> Iterator[tuple[int,
         yield start, len(texts)
 
 
+def text_slices(batch: pa.RecordBatch, most_chars: int, name: str = "text") -> Iterator[tuple[int, int, list[str]]]:
+    """Runs of rows of about most_chars bytes of text, with only their texts as Python strings."""
+    texts = column(batch, name)
+    sizes = pc.fill_null(pc.binary_length(texts), 0).to_pylist()
+    start = size = 0
+    for i, n in enumerate(sizes, 1):
+        size += n
+        if size >= most_chars or i == len(sizes):
+            yield start, i, ["" if t is None else t for t in texts.slice(start, i - start).to_pylist()]
+            start, size = i, 0
+
+
 def by_batch(work: Callable[[pa.RecordBatch], Iterable[pa.RecordBatch]]):
     """Make a mapInArrow function of one that handles a batch."""
 

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, documents, sliced, texts_of
+from roadmatch.llm.common import by_batch, column, documents, text_slices
 
 Q = 8
 RATE = 0.1
@@ -198,9 +198,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, q: int = Q, rate: float
 
         def work(batch: pa.RecordBatch, shared=shared):
             p, ids = shared.value, column(batch, "doc_id").to_pylist()
-            texts = texts_of(batch)
-            for lo, hi in sliced(texts, 2_000_000):
-                got = occurrences(p, list(map(canonical, texts[lo:hi])), q)
+            for lo, _, texts in text_slices(batch, 2_000_000):
+                got = occurrences(p, list(map(canonical, texts)), q)
                 rows = [(ids[lo + d], p.ids[i], e, end, 1 - e / max(len(p.texts[i]), 1)) for d, i, e, end in got]
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows, strict=True), HITS.types, strict=True)], schema=HITS)
@@ -218,10 +217,9 @@ def clean(docs: DataFrame, benchmark: DataFrame, q: int = Q, rate: float = RATE)
         shared = spark.sparkContext.broadcast(prepare(rows, q, rate))
 
         def work(batch: pa.RecordBatch, shared=shared):
-            texts = texts_of(batch)
-            keep = np.ones(len(texts), bool)
-            for lo, hi in sliced(texts, 2_000_000):
-                for d, *_ in occurrences(shared.value, list(map(canonical, texts[lo:hi])), q):
+            keep = np.ones(batch.num_rows, bool)
+            for lo, _, texts in text_slices(batch, 2_000_000):
+                for d, *_ in occurrences(shared.value, list(map(canonical, texts)), q):
                     keep[lo + d] = False
             yield batch.filter(pa.array(keep))
 

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from roadmatch.llm.common import Interner, by_batch, column, crc32_mod, documents, sliced, widened
+from roadmatch.llm.common import Interner, by_batch, column, crc32_mod, documents, text_slices, widened
 
 SIZES = (3, 4)
 HASHES = 2
@@ -154,9 +154,8 @@ def predict(docs: DataFrame, filters: Filters, name: str = "lang_pred", score: s
     shared = docs.sparkSession.sparkContext.broadcast(filters)  # slots x 8 bytes for each 64 languages
 
     def work(batch: pa.RecordBatch):
-        texts = column(batch, "text").to_pylist()
-        for lo, hi in sliced(["" if t is None else t for t in texts], 12_000_000):
-            names, scores = predict_batch(shared.value, texts[lo:hi])
+        for lo, hi, texts in text_slices(batch, 3_000_000):
+            names, scores = predict_batch(shared.value, texts)
             yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), pa.array(names, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, name, score])
 
     return docs.mapInArrow(by_batch(work), widened(docs.schema, **{name: T.StringType(), score: T.DoubleType()}))

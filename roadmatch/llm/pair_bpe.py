@@ -24,9 +24,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from roadmatch.llm.common import by_batch, column, sliced, text_of, texts_of, widened
+from roadmatch.llm.common import by_batch, column, text_of, text_slices, widened
 
-CACHE_PIECES = 800_000
+CACHE_PIECES = 450_000
+SLICE_CHARS = 3_000_000
+NO_IDS = np.zeros(0, np.int32)
 
 
 def byte_alphabet() -> list[str]:
@@ -249,9 +251,9 @@ def encode_digests(docs: DataFrame, path: str) -> DataFrame:
     """doc_id, n_tokens and digests of the ids and of the text decoded from them."""
 
     def work(batch: pa.RecordBatch):
-        own, ids, texts = coder(path), column(batch, "doc_id").to_pylist(), texts_of(batch)
-        for lo, hi in sliced(texts, 6_000_000):
-            got = own.write_ids(texts[lo:hi])
+        own, ids = coder(path), column(batch, "doc_id").to_pylist()
+        for lo, hi, texts in text_slices(batch, SLICE_CHARS):
+            got = own.write_ids(texts)
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array(ids[lo:hi], pa.int64()), pa.array([x.count(b",") + 1 if x else 0 for x, _ in got], pa.int64()),
@@ -269,10 +271,12 @@ def encode_ids(docs: DataFrame, path: str) -> DataFrame:
     new = "token_ids" if "token_ids" not in names else "token_ids_" + str(len(names))
 
     def work(batch: pa.RecordBatch):
-        own, texts = coder(path), texts_of(batch)
-        for lo, hi in sliced(texts, 6_000_000):
-            ids = [list(map(int, x.split(b","))) if x else [] for x, _ in own.write_ids(texts[lo:hi])]
-            yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), pa.array(ids, pa.list_(pa.int32()))], names=[*names, new])
+        own = coder(path)
+        for lo, hi, texts in text_slices(batch, SLICE_CHARS):
+            ids = [np.fromstring(x, np.int32, sep=",") if x else NO_IDS for x, _ in own.write_ids(texts)]
+            ends = np.r_[0, np.cumsum([len(x) for x in ids])].astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(ids)))
+            yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), lists], names=[*names, new])
 
     return docs.mapInArrow(by_batch(work), widened(schema, **{new: T.ArrayType(T.IntegerType())}))
 

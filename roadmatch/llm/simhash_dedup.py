@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, components, documents, join_hot, sliced, stored, text_of, texts_of
+from roadmatch.llm.common import by_batch, column, components, documents, join_hot, stored, text_of, text_slices
 
 RADIUS = 2
 TILE = 2048
@@ -52,7 +52,7 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
     schema = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
 
     def work(batch: pa.RecordBatch):
-        fps = np.array([fingerprint(t, shingle) for t in texts_of(batch)], np.uint64).view(np.int64)
+        fps = np.array([fingerprint(t, shingle) for _, _, texts in text_slices(batch, 3_000_000) for t in texts], np.uint64).view(np.int64)
         yield pa.RecordBatch.from_arrays([column(batch, "doc_id"), pa.array(fps)], schema=schema)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text")).mapInArrow(by_batch(work), "doc_id long, fp long")
@@ -153,10 +153,136 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = RADIUS) ->
     return told.select("doc_id", "fp", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def one_of_each(docs: DataFrame, shingle: int = 3, radius: int = RADIUS) -> DataFrame:
-    """docs without those that near another with a smaller doc_id. Of repeated ids one row stays."""
-    gone = near_duplicates(docs, shingle, radius).where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
-    return docs.join(gone, docs.doc_id == gone.gone_id, "left_anti")
+# ---- near duplicates by similarity: wider radius, tiles by size, similarity from sketches
+
+WIDE_RADIUS = 16
+SKETCH = 128
+GROWTH = 1.25
+TILE_NODES = 8192
+
+
+def profile(text: str, shingle: int) -> tuple[int, int, bytes]:
+    """Fingerprint, number of distinct shingles, and the SKETCH smallest 32-bit hashes of them (all, if fewer)."""
+    words = text.encode().lower().split()
+    if not words:
+        return 0, 0, b""
+    runs = list(map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))) if len(words) >= shingle else [b" ".join(words)]
+    digest = xxhash.xxh64_intdigest
+    h = np.fromiter((digest(r, 42) for r in runs), np.uint64, len(runs))
+    ones = np.zeros(64, np.int64)
+    for lo in range(0, len(h), 4096):
+        ones += np.unpackbits(h[lo : lo + 4096].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    fp = int(np.packbits(2 * ones > len(h), bitorder="little").view("<u8")[0])
+    low = np.unique((h >> np.uint64(32)).astype("<u4"))
+    return fp, len(low), low[:SKETCH].tobytes()
+
+
+def estimate(a: np.ndarray, na: int, b: np.ndarray, nb: int) -> float:
+    """Jaccard similarity; exact when both sketches hold all shingles."""
+    if not na or not nb:
+        return float(na == nb)
+    both = np.union1d(a, b)
+    if na > SKETCH or nb > SKETCH:
+        both = both[:SKETCH]
+    return float(np.count_nonzero(np.isin(both, a, assume_unique=True) & np.isin(both, b, assume_unique=True))) / len(both)
+
+
+def joined_tiles(fps: np.ndarray, sizes: np.ndarray, sketches: list[np.ndarray], first: int, similarity: float, radius: int) -> np.ndarray:
+    """Roots of the nodes of a pair of tiles; the first ``first`` nodes are one tile (all of them: one tile with itself).
+
+    Members of a component that is known already are not compared again.
+    """
+    n = len(fps)
+    root = np.arange(n)
+
+    def top(i: int) -> int:
+        while root[i] != i:
+            root[i] = root[root[i]]
+            i = root[i]
+        return int(i)
+
+    ones = np.bitwise_count(fps).astype(np.int64)
+    step = 1024
+    alone = first == n
+    for i in range(0, first, step):
+        a_hi = min(i + step, first)
+        for j in range(i if alone else first, n, step):
+            b_hi = min(j + step, n)
+            if ones[j] - ones[a_hi - 1] > radius or ones[i] - ones[b_hi - 1] > radius:  # tiles are sorted by set bits
+                continue
+            near = np.bitwise_count(fps[i:a_hi, None] ^ fps[None, j:b_hi]) <= radius
+            least, most = np.minimum(sizes[i:a_hi, None], sizes[None, j:b_hi]), np.maximum(sizes[i:a_hi, None], sizes[None, j:b_hi])
+            near &= least >= similarity * most
+            for x in np.flatnonzero(near.any(axis=1)).tolist():
+                u = i + x
+                mine = top(u)
+                for y in (np.flatnonzero(near[x]) + j).tolist():
+                    if (y <= u and alone) or root[y] == mine or (other := top(y)) == mine:
+                        continue
+                    if estimate(sketches[u], int(sizes[u]), sketches[y], int(sizes[y])) >= similarity:
+                        mine, other = min(mine, other), max(mine, other)
+                        root[other] = mine
+    return np.array([top(i) for i in range(n)])
+
+
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, radius: int = WIDE_RADIUS) -> DataFrame:
+    """doc_id, key (hash of the text), component_id: groups of documents whose shingle sets are alike.
+
+    Documents alike by ``similarity`` differ in size by at most that ratio, so tiles
+    are cut by size (bands of ratio GROWTH; a band meets itself and the next) and
+    by hash. Fingerprints within ``radius`` are candidates; similarity is taken
+    from sketches of SKETCH hashes: exact for smaller documents, else with a
+    standard error of about 0.035 at 0.8.
+    """
+    schema = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("fp", pa.int64()), ("n", pa.int64()), ("sketch", pa.binary())])
+
+    def work(batch: pa.RecordBatch):
+        own = [profile(t, shingle) for _, _, texts in text_slices(batch, 3_000_000) for t in texts]
+        yield pa.RecordBatch.from_arrays(
+            [column(batch, "doc_id"), column(batch, "key"), pa.array(np.array([o[0] for o in own], np.uint64).view(np.int64)), pa.array([o[1] for o in own], pa.int64()), pa.array([o[2] for o in own], pa.binary())], schema=schema
+        )
+
+    given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_of()).alias("key"), text_of().alias("text"))
+    rows = stored(given.mapInArrow(by_batch(work), "doc_id long, key long, fp long, n long, sketch binary"), "profiles")
+    band = F.when(F.col("n") > 0, F.floor(F.log("n") / float(np.log(GROWTH)) + 1e-9)).otherwise(-1).cast("int")
+    nodes = rows.groupBy("key").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("sketch").alias("sketch")).withColumn("band", band)
+    # A number for each band of sizes: at most about a hundred rows.
+    counts = {r.band: -(-r.c // TILE_NODES) for r in rows.withColumn("band", band).groupBy("band").agg(F.count("*").alias("c")).collect()}
+    if not counts:
+        return rows.select("doc_id", "key", F.col("doc_id").alias("component_id"))
+    tiles = F.create_map(*(F.lit(x) for kv in counts.items() for x in kv))
+    k = lambda b: F.coalesce(F.try_element_at(tiles, b), F.lit(0))
+    nodes = nodes.withColumn("tile", F.pmod(F.xxhash64("key", F.lit(1)), k(F.col("band"))).cast("int"))
+    upto = lambda m: F.filter(F.sequence(F.lit(0), F.greatest(m - 1, F.lit(0))), lambda x: x < m)
+    b, t = F.col("band"), F.col("tile")
+    pair = lambda b1, t1, b2, t2, side: F.struct(b1.alias("b1"), t1.cast("int").alias("t1"), b2.alias("b2"), t2.cast("int").alias("t2"), side.alias("side"))
+    home = F.transform(upto(k(b)), lambda x: pair(b, F.least(t, x), b, F.greatest(t, x), F.when(t <= x, 0).otherwise(1)))
+    above = F.transform(upto(k(b + 1)), lambda x: pair(b, t, b + 1, x, F.lit(0)))
+    below = F.transform(upto(k(b - 1)), lambda x: pair(b - 1, x, b, t, F.lit(1)))
+    dealt = nodes.select("key", "fp", "n", "sketch", F.explode(F.concat(home, above, below)).alias("p")).select("key", "fp", "n", "sketch", "p.*")
+    edges = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def compare(table: pa.Table) -> pa.Table:
+        fps = table.column("fp").to_numpy().view(np.uint64)
+        order = np.lexsort((np.bitwise_count(fps), table.column("side").to_numpy()))
+        fps, sizes, keys = fps[order], table.column("n").to_numpy()[order], table.column("key").to_numpy()[order]
+        raw = table.column("sketch").to_pylist()
+        sketches = [np.frombuffer(raw[i], "<u4") for i in order.tolist()]
+        first = len(fps) if table.column("b1")[0].as_py() == table.column("b2")[0].as_py() and table.column("t1")[0].as_py() == table.column("t2")[0].as_py() else int((table.column("side").to_numpy() == 0).sum())
+        root = joined_tiles(fps, sizes, sketches, first, similarity, radius)
+        moved = np.flatnonzero(root != np.arange(len(root)))
+        return pa.Table.from_arrays([pa.array(keys[moved]), pa.array(keys[root[moved]])], schema=edges)
+
+    labels = components(dealt.groupBy("b1", "t1", "b2", "t2").applyInArrow(compare, "a long, b long"))
+    named = rows.select("doc_id", "key").join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
+    ids = named.groupBy("root").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("members"))
+    return join_hot(named, ids, ["root"], "members").select("doc_id", "key", "component_id")
+
+
+def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """docs without those that are alike, directly or through others, to one with a smaller doc_id."""
+    gone = similar_groups(docs, shingle, similarity).where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id"), F.col("key").alias("gone_key")).distinct()
+    return docs.join(gone, (docs.doc_id == gone.gone_id) & (F.xxhash64(text_of()) == gone.gone_key), "left_anti")
 
 
 def op5_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

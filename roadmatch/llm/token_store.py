@@ -42,7 +42,7 @@ from roadmatch.llm.pair_bpe import byte_alphabet
 MAGIC = b"TKS1"
 HEAD = struct.Struct("<4sB32sqq")
 SEGMENT_BYTES = 4 << 20
-CACHE_WORDS = 800_000
+CACHE_WORDS = 700_000
 
 
 class WordEncoder:

@@ -247,15 +247,15 @@ def test_pipeline(spark, given):
         if t not in best or (r[0] is not None and (best[t][0] is None or r[0] < best[t][0])):
             best[t] = r
     kept = list(best.values())
-    fps = [simhash(r[1], 5) for r in kept]
-    comp = components(fps)
-    least = {c: min(r[0] for r, x in zip(kept, comp, strict=True) if x == c) for c in set(comp)}
-    kept = [r for r, c in zip(kept, comp, strict=True) if r[0] == least[c]]
+    runs = [{" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (words(r[1]) for r in kept)]
+    alike_to = [max((len(a & b) / len(a | b) for j, b in enumerate(runs) if kept[j][0] < kept[i][0] and (a & b)), default=0) for i, a in enumerate(runs)]
     items = [canonical(r.text) for r in spark.read.parquet(f"{folder}/benchmark.parquet").collect()]
     exact = {r[0] for r in kept if any(p in canonical(r[1]) for p in items)}
     got = {r.doc_id: r.token_ids for r in corpus_pipeline.run(spark, folder).collect()}
     assert not exact & got.keys() and got.keys() <= {r[0] for r in kept}
-    assert len(kept) - len(exact) - len(got) <= 3  # near occurrences of passages
+    assert not {r[0] for r, s in zip(kept, alike_to, strict=True) if s >= 0.9} & got.keys()
+    clean = {r[0] for r, s in zip(kept, alike_to, strict=True) if s < 0.7} - exact
+    assert len(clean - got.keys()) <= 3  # near occurrences of passages
     lib = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     text = {r[0]: r[1] for r in kept}
     assert all(lib.encode(text[d], add_special_tokens=False).ids == ids for d, ids in got.items())
@@ -265,3 +265,36 @@ def test_pipeline(spark, given):
 def test_empty_tables(spark, nothing, name):
     got = queries.queries()[name](spark, nothing).collect()
     assert len(got) == (1 if name.startswith("op3") else 0)
+
+
+def test_alike_documents(spark):
+    """Edited copies are joined to the first; documents that share little are not; a long chain of copies is one group."""
+    import random
+
+    from roadmatch.llm.simhash_dedup import one_of_each, similar_groups
+
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choices("abcdefghij", k=6))
+    base = [word() for _ in range(400)]
+    rows = [(0, " ".join(base))]
+    for i in range(1, 40):
+        own = list(base)
+        own[rng.randrange(400)] = word()
+        rows.append((i, " ".join(own)))
+    rows += [(100 + i, " ".join(word() for _ in range(300))) for i in range(40)]
+    rows += [(200, " ".join(base[:200] + [word() for _ in range(200)])), (300, None), (301, ""), (302, "one two")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    groups = {r.doc_id: r.component_id for r in similar_groups(df).collect()}
+    assert all(groups[i] == 0 for i in range(40)) and all(groups[i] == i for i in [*range(100, 140), 200, 302]) and groups[301] == 300
+    assert {r.doc_id for r in one_of_each(df).collect()} == {0, *range(100, 140), 200, 300, 302}
+
+
+def test_extra_columns_with_clashing_names(spark):
+    """Stages keep other columns, also where their names are those that a stage uses itself."""
+    import corpus_pipeline
+
+    names = ["doc_id", "text", "lang", "source", "n_chars", "kept", "fp", "key", "n", "p", "t", "row", "lang_pred", "score", "token_ids", "component_id", "gone_id"]
+    df = spark.createDataFrame([(i, f"some words of text number {i} are here", "en", *(["x"] * (len(names) - 3))) for i in range(6)], ", ".join(f"{c} {'long' if c == 'doc_id' else 'string'}" for c in names))
+    for name, stage in corpus_pipeline.STAGES:
+        got = stage(spark, df, "/root/testdata/sf0.001")
+        assert got.count() == 6 and got.columns[: len(names)] == names, name
