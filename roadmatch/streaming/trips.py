@@ -67,7 +67,12 @@ def replay(spark: SparkSession, sf_dir: str, plan: Callable[[DataFrame], DataFra
     """
     folder = shared_folder(spark, "events")
     ev = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
-    ev.repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    cuts = ev.select(F.unix_micros("ts").cast("double").alias("t")).approxQuantile("t", [i / files for i in range(1, files)], 0.001)
+    bounds = [None, *cuts, None]
+    for lo, hi in zip(bounds[:-1], bounds[1:], strict=True):  # the source reads files by the time of writing
+        t = F.unix_micros("ts")
+        part = ev.where((F.lit(True) if lo is None else t > int(lo)) & (F.lit(True) if hi is None else t <= int(hi)))
+        part.coalesce(1).write.mode("append").parquet(folder)
     return run_to_end(plan(read_events(spark, folder)), "append" if plan is sessions else "complete")
 
 
