@@ -98,6 +98,17 @@ def widened(schema: T.StructType, **more: T.DataType) -> T.StructType:
     return T.StructType([*schema.fields, *(T.StructField(k, v) for k, v in more.items())])
 
 
+def without(docs: DataFrame, gone: DataFrame, keys: dict[str, Column]) -> DataFrame:
+    """docs without the rows that gone lists. keys: for each column of gone, what it equals in docs.
+
+    Always a sort-merge join, so that a run grows with its input alike at every size.
+    """
+    names = {k: next(n for n in (f"{k}_{i}" for i in range(len(docs.columns) + 1)) if n not in docs.columns) for k in keys}
+    own = gone.select(*(F.col(k).alias(n) for k, n in names.items()))
+    met = [value.eqNullSafe(F.col(names[k])) for k, value in keys.items()]
+    return docs.join(own.hint("merge"), met, "left_anti")
+
+
 class Interner(dict):
     """Gives each new key the next number."""
 

@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import ASCII_SPACE, documents, join_hot, stored, text_of
+from roadmatch.llm.common import ASCII_SPACE, documents, join_hot, stored, text_of, without
 
 PREFIX_CHARS = 64
 
@@ -70,10 +70,18 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
 
 
 def without_copies(docs: DataFrame) -> DataFrame:
-    """docs without the rows whose text is that of a row with a smaller doc_id."""
-    packed = docs.select("doc_id", "text", F.struct(*docs.columns).alias("row"))
-    told = decide(fingerprints(packed, "row").select("doc_id", "text_sha256", "row"), groups_of(docs))
-    return told.where("kept").select("row.*")
+    """docs without the rows whose text is that of a row with a smaller doc_id.
+
+    Decisions are made on ids and hashes; whole rows are moved once, by an anti
+    join on (id, hash) that no group of copies can skew.
+    """
+    own = stored(groups_of(docs), "copies")
+    if not own.where("ties > 1").isEmpty():  # rows repeat both id and text: one of them must be told apart
+        packed = docs.select("doc_id", "text", F.struct(*docs.columns).alias("row"))
+        return decide(fingerprints(packed, "row").select("doc_id", "text_sha256", "row"), own).where("kept").select("row.*")
+    told = join_hot(fingerprints(docs).select("doc_id", "text_sha256"), own, ["text_sha256"], "group_size")
+    gone = told.where(F.col("group_size").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("keep_id")))
+    return without(docs, gone.select("doc_id", "text_sha256"), {"doc_id": docs.doc_id, "text_sha256": F.sha2(normalised().cast("binary"), 256)})
 
 
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

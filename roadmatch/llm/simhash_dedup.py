@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, components, documents, join_hot, stored, text_of, text_slices
+from roadmatch.llm.common import by_batch, column, components, documents, join_hot, stored, text_of, text_slices, without
 
 RADIUS = 2
 TILE = 2048
@@ -281,8 +281,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, r
 
 def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """docs without those that are alike, directly or through others, to one with a smaller doc_id."""
-    gone = similar_groups(docs, shingle, similarity).where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id"), F.col("key").alias("gone_key")).distinct()
-    return docs.join(gone, (docs.doc_id == gone.gone_id) & (F.xxhash64(text_of()) == gone.gone_key), "left_anti")
+    gone = similar_groups(docs, shingle, similarity).where("doc_id <> component_id").select("doc_id", "key").distinct()
+    return without(docs, gone, {"doc_id": docs.doc_id, "key": F.xxhash64(text_of())})
 
 
 def op5_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
