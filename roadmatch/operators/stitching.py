@@ -174,6 +174,16 @@ def snap(x: float, y: float, edge_ids: list[int], shapes: dict[int, list[tuple[f
     return best[1], best[2]
 
 
+def around(pts: list[dict], i: int) -> list[int]:
+    """Edges of a fix's own piece, then those of its neighbours' pieces: the own one wins where they are as near.
+
+    The cost of a piece is the larger of two distances, so the piece chosen for a
+    fix may stop short of it while the next one's holds the road beneath.
+    """
+    near = [*pts[i]["edge_ids"], *(e for p in pts[max(i - 1, 0) : i + 2] for e in p["edge_ids"])]
+    return list(dict.fromkeys(near))
+
+
 def trace_trip(anchors: list[tuple[int, float]], union: set[int], roads: Roads) -> list[tuple[int, float, float, bool]]:
     """Edges with offsets from the first anchor to the last, inside the union of pieces where it allows.
 
@@ -248,7 +258,7 @@ def stitch(assignment: DataFrame, fixes: DataFrame, segments: DataFrame, edges:
         for batch in batches:
             rows = []
             for t, pts, union in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                anchors = [snap(p["x"], p["y"], p["edge_ids"], shapes) for p in pts]
+                anchors = [snap(p["x"], p["y"], around(pts, i), shapes) for i, p in enumerate(pts)]
                 rows += [(t, i, *r) for i, r in enumerate(trace_trip(anchors, set(union), roads))]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), PATHS.types, strict=True)], schema=PATHS) if rows else pa.RecordBatch.from_pylist([], PATHS)
 
