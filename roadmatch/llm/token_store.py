@@ -42,7 +42,7 @@ from roadmatch.llm.pair_bpe import byte_alphabet
 MAGIC = b"TKS1"
 HEAD = struct.Struct("<4sB32sqq")
 SEGMENT_BYTES = 4 << 20
-CACHE_WORDS = 700_000
+CACHE_WORDS = 1_100_000
 
 
 class WordEncoder:
@@ -79,6 +79,7 @@ class WordEncoder:
         seen = [x.lower().encode().decode("latin-1").translate(table) for x in probes]
         same = self.model and all([x.id for x in model(a)] == self.library.encode(b, add_special_tokens=False).ids for a, b in zip(seen, probes, strict=True))
         self.bytewise = table if same else None
+        self.once: dict[bytes, bytes] = {}
         self.cache: dict[bytes, bytes] = {}
         self.cache_words = cache_words
 
@@ -87,9 +88,11 @@ class WordEncoder:
         cache, stops = self.cache, self.stops
         stemmed = [w for w in words if w[-1:] in stops and (w[-2:-1].isalnum() or len(w) > 1 and w[-2] > 127 and w[:-1].decode()[-1].isalnum())]
         rest = set(words).difference(stemmed)
-        rest.update(stem for w in stemmed if (stem := w[:-1]) not in cache)
-        self.ask(list(rest))
-        cache.update([(w, cache[w[:-1]] + stops[w[-1:]]) for w in stemmed])
+        fresh = {stem for w in stemmed if (stem := w[:-1]) not in cache}
+        self.ask(list(rest | fresh))
+        # A word that is new altogether is seldom met again: only its stem is kept.
+        self.once = {w: cache[w[:-1]] + stops[w[-1:]] for w in stemmed if w[:-1] in fresh}
+        cache.update([(w, cache[w[:-1]] + stops[w[-1:]]) for w in stemmed if w not in self.once])
 
     def ask(self, words: list[bytes]) -> None:
         """Enter the library's ids. A word of plain letters needs only its model; most others go to it
@@ -136,9 +139,10 @@ class WordEncoder:
             if len(self.cache) + len(missing) > self.cache_words:  # what is in use stays
                 self.cache = {w: v for ws, vs in zip(words, found, strict=True) for w, v in zip(ws, vs, strict=True) if v is not None}
             self.learn(list(missing))
-            cache = self.cache
+            cache, once = self.cache, self.once
             for vs, at, w in zip(lists, places, unknown, strict=True):
-                vs[at] = cache[w]
+                vs[at] = once[w] if w in once else cache[w]
+            self.once = {}
         return [
             pack_ids(self.library.encode(r.decode(), add_special_tokens=False).ids) if any(m in r for m in self.marks) else b"".join(vs)
             for r, vs in zip(raw, found, strict=True)
