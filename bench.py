@@ -12,7 +12,7 @@ sys.path.insert(0, HERE)
 os.environ["PYTHONPATH"] = HERE + os.pathsep + os.environ.get("PYTHONPATH", "")
 
 #: Pieces, candidates of all fixes, the fit's rounds, and whole paths; then parts that others stand on.
-HEADLINE = ("m_segments_maximal", "m_candidates", "m_stitch_scores", "b_nearest_edge", "w5_used", "m_path_edges", "w8_toy", "op_usage_cube", "op_steps", "st_session")
+HEADLINE = ("m_segments_maximal", "m_candidates", "m_stitch_scores", "b_nearest_edge", "m_path_edges", "w8_toy", "op_usage_cube", "op_steps", "st_session")
 
 
 def main() -> None:

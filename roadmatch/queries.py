@@ -607,6 +607,97 @@ def st_session(spark, d):
     return st.replay(spark, d, st.sessions).select("user_id", F.unix_seconds("session_window.start").alias("from_s"), "n")
 
 
+@query(FIX + "SELECT count(*) AS fixes, count(DISTINCT trip_id) AS trips, round(sum(x), 2) AS x_sum FROM fx")
+def src_roundtrip_csv(spark, d):
+    """Fixes written as csv, read again under the schema."""
+    from roadmatch.plans.lineage import shared_folder
+    from roadmatch.sources.tables import read_fixes, write_fixes
+
+    path = write_fixes(fx.order_fixes(spark, d), shared_folder(spark, "csv"), "csv")
+    return read_fixes(spark, path, "csv").agg(F.count("*").alias("fixes"), F.count_distinct("trip_id").alias("trips"), F.round(F.sum("x"), 2).alias("x_sum"))
+
+
+@query()
+def sink_paths_wkt(spark, d):
+    """Paths of the toy as line texts."""
+    from roadmatch.operators.stitching import path_lines
+    from roadmatch.pipeline import match_collection
+
+    v, e, f = fx.toy_vertices(spark, d), fx.toy_edges(spark, d), fx.toy_fixes(spark, d)
+    return path_lines(match_collection(v, e, f, TOY).paths, e).select("trip_id", geo.wkt(F.col("pts")).alias("wkt"))
+
+
+@query()
+def m_gap_fill(spark, d):
+    """Chains of pieces between the toy's neighbouring choices that are not consistent."""
+    from roadmatch.operators.stitching import fill_gaps, gap_pairs
+
+    fit, s, _ = toy_fit(spark, d, 1)
+    return fill_gaps(gap_pairs(fit.assignment, stitch.pairs(s)), s, fx.toy_edges(spark, d), TOY, "euclid_lb")
+
+
+@query("SELECT CAST(dayofweek(o_orderdate) + 1 AS INTEGER) AS weekday, count(*) AS fixes FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY 1")
+def op_fix_join(spark, d):
+    o = table(spark, d, "orders").select(F.col("o_orderkey").alias("l_orderkey"), F.dayofweek("o_orderdate").alias("weekday"))
+    return table(spark, d, "lineitem").select("l_orderkey").join(o, "l_orderkey").groupBy("weekday").agg(F.count("*").alias("fixes"))
+
+
+@query(ROUNDS(1) + "SELECT cand.seg_id, coalesce(any_value(n), 0) AS n, count(*) AS candidates FROM cand LEFT JOIN n1 USING (seg_id) GROUP BY 1")
+def op_weight_join(spark, d):
+    """Candidates with the uses of their pieces, by a sort-merge join."""
+    fit, _, c = toy_fit(spark, d, 1)
+    joined = c.join(fit.weights.select("seg_id", "n").hint("merge"), "seg_id", "left")
+    return joined.groupBy("seg_id").agg(F.coalesce(F.first("n"), F.lit(0)).alias("n"), F.count("*").alias("candidates"))
+
+
+@query(ROUNDS(1) + "SELECT trip_id, seq, count(*) AS n FROM cand SEMI JOIN n1 USING (seg_id) GROUP BY 1, 2")
+def op_selected_semi(spark, d):
+    """Candidates among the learned pieces only."""
+    fit, _, c = toy_fit(spark, d, 1)
+    return c.join(fit.weights.select("seg_id"), "seg_id", "left_semi").groupBy("trip_id", "seq").agg(F.count("*").alias("n"))
+
+
+@query(ROUNDS(1) + ", ku AS MATERIALIZED (SELECT k2.* FROM k2 SEMI JOIN n1 USING (seg_id)), " + sql.solve("u", "ku", 5) + " SELECT trip_id, seq, seg_id FROM u")
+def m_unseen_dp(spark, d):
+    """The toy's trips as new ones: one solution among the learned pieces, with frozen weights."""
+    from roadmatch.operators import additional
+
+    fit, s, _ = toy_fit(spark, d, 1)
+    return additional.assign(fx.toy_fixes(spark, d), fx.toy_vertices(spark, d), s, fit.weights, TOY)
+
+
+@query(FIX + "SELECT count(DISTINCT trip_id) AS trips, count(*) AS fixes FROM fx WHERE trip_id % 100 < 10")
+def op_subset(spark, d):
+    """A tenth of the trips, by key arithmetic (the amount-of-data experiment)."""
+    return fx.order_fixes(spark, d).where(F.pmod(F.col("trip_id"), F.lit(100)) < 10).agg(F.count_distinct("trip_id").alias("trips"), F.count("*").alias("fixes"))
+
+
+@query(TOYSQL + "SELECT trip_id, seq, seg_id, round(greatest(d_point, d_back), 4) AS d FROM cand")
+def udf_d_curve(spark, d):
+    from roadmatch.functions.registry import register
+
+    register(spark)
+    return toy(spark, d)[4].selectExpr("trip_id", "seq", "seg_id", "round(d_curve(d_point, d_back), 4) AS d")
+
+
+@query(FIX + "SELECT trip_id, round(sum(step), 3) AS length_m FROM (SELECT trip_id, sqrt(pow(x - lag(x) OVER s, 2) + pow(y - lag(y) OVER s, 2)) AS step FROM fx WINDOW s AS (PARTITION BY trip_id ORDER BY seq)) GROUP BY 1")
+def udaf_polyline_length(spark, d):
+    from roadmatch.functions.registry import total_length
+
+    return total_length(spark, fx.order_fixes(spark, d)).select("trip_id", F.round("length_m", 3).alias("length_m"))
+
+
+@query(TOYSQL + "SELECT seg_id, round(length_m, 4) AS length_m FROM seg")
+def udtf_segments(spark, d):
+    """Pieces from each of the toy's vertices by the table function."""
+    from roadmatch.functions.registry import register
+
+    register(spark)
+    e = fx.toy_edges(spark, d).agg(*(F.collect_list(c).alias(c) for c in ("edge_id", "src", "dst", "length_m")))  # the toy's 80 edges
+    fx.toy_vertices(spark, d).select("vertex_id").crossJoin(e).createOrReplaceTempView("toy_starts")
+    return spark.sql("SELECT s.seg_id, round(s.length_m, 4) AS length_m FROM toy_starts, LATERAL k_segments(vertex_id, 450.0D, edge_id, src, dst, length_m) s")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return dict(Q)
 
