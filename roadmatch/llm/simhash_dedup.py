@@ -158,7 +158,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = RADIUS) ->
 WIDE_RADIUS = 16
 SKETCH = 128
 GROWTH = 1.25
-TILE_NODES = 8192
+TILE_NODES = 32_768
 
 
 def profile(text: str, shingle: int) -> tuple[int, int, bytes]:
@@ -216,8 +216,12 @@ def joined_tiles(fps: np.ndarray, sizes: np.ndarray, sketches: list[np.ndarray],
             for x in np.flatnonzero(near.any(axis=1)).tolist():
                 u = i + x
                 mine = top(u)
-                for y in (np.flatnonzero(near[x]) + j).tolist():
-                    if (y <= u and alone) or root[y] == mine or (other := top(y)) == mine:
+                others = np.flatnonzero(near[x]) + j
+                if alone:
+                    others = others[others > u]
+                for y in others[root[others] != mine].tolist():
+                    if root[y] == mine or (other := top(y)) == mine:
+                        root[y] = mine
                         continue
                     if estimate(sketches[u], int(sizes[u]), sketches[y], int(sizes[y])) >= similarity:
                         mine, other = min(mine, other), max(mine, other)
