@@ -16,6 +16,7 @@ doc_id never is the smallest, unless its component holds nothing else.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -153,132 +154,226 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = RADIUS) ->
     return told.select("doc_id", "fp", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-# ---- near duplicates by similarity: wider radius, tiles by size, similarity from sketches
+# ---- near duplicates by similarity: candidates by shared rare shingles, each compared on its whole set
 
-WIDE_RADIUS = 16
-SKETCH = 128
-GROWTH = 1.25
-TILE_NODES = 32_768
+SAMPLE_DOCS = 5000
+MOST_COMMON = 131_072
+FEW = 16
+MARKS = 1 << 23
+MOST_MARKS = 1 << 20
 
 
-def profile(text: str, shingle: int) -> tuple[int, int, bytes]:
-    """Fingerprint, number of distinct shingles, and the SKETCH smallest 32-bit hashes of them (all, if fewer)."""
+def shingle_set(text: str, shingle: int) -> np.ndarray:
+    """The distinct shingles of a text as sorted 64-bit hashes."""
     words = text.encode().lower().split()
     if not words:
-        return 0, 0, b""
-    runs = list(map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))) if len(words) >= shingle else [b" ".join(words)]
+        return NONE
+    runs = map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False)) if len(words) >= shingle else [b" ".join(words)]
     digest = xxhash.xxh64_intdigest
-    h = np.fromiter((digest(r, 42) for r in runs), np.uint64, len(runs))
-    ones = np.zeros(64, np.int64)
-    for lo in range(0, len(h), 4096):
-        ones += np.unpackbits(h[lo : lo + 4096].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    fp = int(np.packbits(2 * ones > len(h), bitorder="little").view("<u8")[0])
-    low = np.unique((h >> np.uint64(32)).astype("<u4"))
-    return fp, len(low), low[:SKETCH].tobytes()
+    return np.unique(np.fromiter((digest(r, 42) for r in runs), np.uint64))
+
+
+def alike(a: np.ndarray, b: np.ndarray, similarity: Fraction) -> bool:
+    """Whether the Jaccard similarity of two whole sets reaches the threshold, in whole numbers."""
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return similarity.denominator * both >= similarity.numerator * (len(a) + len(b) - both)
+
+
+def prefix(own: np.ndarray, common: np.ndarray, similarity: Fraction) -> np.ndarray:
+    """The first shingles of a set in the order (common last, hash): two sets that are alike share one of these."""
+    if not len(own):
+        return np.zeros(1, np.uint64)
+    if len(common):
+        late = common[np.minimum(np.searchsorted(common, own), len(common) - 1)] == own
+        own = np.r_[own[~late], own[late]]
+    return own[: len(own) + 1 + -len(own) * similarity.numerator // similarity.denominator]
+
+
+def may_be_alike(x: np.ndarray, y: np.ndarray, similarity: Fraction) -> np.ndarray:
+    """Proven bound for sets (size << 32 | place of a shared shingle): false only where they are not alike or share an earlier one."""
+    nx, ny = x >> 32, y >> 32
+    most = np.minimum(nx - (x & 0xFFFFFFFF), ny - (y & 0xFFFFFFFF))
+    p, q = similarity.numerator, similarity.denominator
+    return ((p + q) * most >= p * (nx + ny)) & (q * np.minimum(nx, ny) >= p * np.maximum(nx, ny))
+
+
+def whole_buckets(batches: Iterator[pa.RecordBatch], names: tuple[str, ...]) -> Iterator[list[np.ndarray]]:
+    """Columns of runs of whole buckets; the first column is the bucket, rows are sorted by it."""
+    held: list[list[np.ndarray]] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        cols = [column(batch, c).to_numpy() for c in names]
+        if cols[0][0] != cols[0][-1] or (held and held[-1][0][-1] != cols[0][0]):
+            cut = int(np.searchsorted(cols[0], cols[0][-1]))  # the last bucket may go on
+            ready = [*held, [c[:cut] for c in cols]]
+            yield [np.concatenate(c) for c in zip(*ready, strict=True)]
+            held = []
+            cols = [c[cut:] for c in cols]
+        held.append(cols)
+    if held:
+        yield [np.concatenate(c) for c in zip(*held, strict=True)]
+
+
+DEALT = pa.schema([("token", pa.int64()), ("at", pa.int64()), ("key", pa.int64())])
+FOUND = pa.schema([("token", pa.int64()), ("x", pa.int64()), ("y", pa.int64())])
+EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+
+def ordered_pairs(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1), axis=0) if len(a) else np.zeros((0, 2), np.int64)
+    return both[:, 0], both[:, 1]
+
+
+def first_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, similarity: Fraction) -> pa.RecordBatch:
+    """Rows (null, a, b): candidates, all of buckets up to FEW, of others those of near rank. Rows (token, key, at): the others' members."""
+    new = np.r_[True, (token[1:] != token[:-1]) | (key[1:] != key[:-1])]
+    token, at, key = token[new], at[new], key[new]
+    starts = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
+    size = np.diff(np.r_[starts, len(token)])
+    size = np.repeat(size, size)
+    a, b = [], []
+    for d in range(1, min(FEW, int(size.max()))):
+        i = np.flatnonzero((token[d:] == token[:-d]) & ((size[d:] <= FEW) | (d <= 2)))
+        i = i[may_be_alike(at[i], at[i + d], similarity)]
+        a.append(key[i])
+        b.append(key[i + d])
+    x, y = ordered_pairs(np.concatenate(a), np.concatenate(b)) if a else (NONE.view(np.int64), NONE.view(np.int64))
+    left = np.flatnonzero(size > FEW)
+    return pa.RecordBatch.from_arrays(
+        [pa.concat_arrays([pa.nulls(len(x), pa.int64()), pa.array(token[left])]), pa.array(np.r_[x, key[left]]), pa.array(np.r_[y, at[left]])], schema=FOUND
+    )
+
+
+def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.ndarray, similarity: Fraction, step: int = 1024) -> Iterator[pa.RecordBatch]:
+    """All candidates of large buckets that are not in one component yet; members are sorted by size."""
+    starts = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
+    p, q = similarity.numerator, similarity.denominator
+    for s, e in zip(starts.tolist(), [*starts[1:].tolist(), len(token)], strict=True):
+        if (root[s:e] == root[s]).all():
+            continue
+        for i in range(s, e, step):
+            hi = min(i + step, e)
+            for j in range(i, e, step):
+                if q * (at[hi - 1] >> 32) < p * (at[j] >> 32):
+                    break
+                to = min(j + step, e)
+                x, y = np.nonzero(root[i:hi, None] != root[None, j:to])
+                x, y = x + i, y + j
+                fit = (x < y) & may_be_alike(at[x], at[y], similarity)
+                if fit.any():
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in ordered_pairs(key[x[fit]], key[y[fit]])], schema=EDGES)
 
 
-def estimate(a: np.ndarray, na: int, b: np.ndarray, nb: int) -> float:
-    """Jaccard similarity; exact when both sketches hold all shingles."""
-    if not na or not nb:
-        return float(na == nb)
-    both = np.union1d(a, b)
-    if na > SKETCH or nb > SKETCH:
-        both = both[:SKETCH]
-    return float(np.count_nonzero(np.isin(both, a, assume_unique=True) & np.isin(both, b, assume_unique=True))) / len(both)
+def common_shingles(given: DataFrame, total: int, shingle: int) -> np.ndarray:
+    """Shingles of two or more of about SAMPLE_DOCS documents, at most MOST_COMMON. They only set an order: results do not depend on them."""
+    schema = pa.schema([("token", pa.int64())])
 
+    def work(batch: pa.RecordBatch):
+        for _, _, texts in text_slices(batch, 1_000_000):
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([shingle_set(t, shingle) for t in texts]).view(np.int64))], schema=schema)
 
-def joined_tiles(fps: np.ndarray, sizes: np.ndarray, sketches: list[np.ndarray], first: int, similarity: float, radius: int) -> np.ndarray:
-    """Roots of the nodes of a pair of tiles; the first ``first`` nodes are one tile (all of them: one tile with itself).
+    sample = given.where(F.pmod(F.xxhash64("key", F.lit(2)), F.lit(max(1, total // SAMPLE_DOCS))) == 0)
+    counted = sample.mapInArrow(by_batch(work), "token long").groupBy("token").agg(F.count("*").alias("c")).where("c > 1")
+    got = counted.orderBy(F.desc("c"), "token").limit(MOST_COMMON).select("token").toArrow()
+    return np.sort(got.column(0).to_numpy().view(np.uint64))
 
-    Members of a component that is known already are not compared again.
-    """
-    n = len(fps)
-    root = np.arange(n)
 
-    def top(i: int) -> int:
-        while root[i] != i:
-            root[i] = root[root[i]]
-            i = root[i]
-        return int(i)
+def whole_sets(given: DataFrame, keys: DataFrame, single: bool, shingle: int) -> DataFrame:
+    """key, own: the whole sets of at least the given keys (a bitmap of bounded size leaves out most others)."""
+    marks = keys.select(F.pmod("key", F.lit(MARKS)).alias("m")).distinct().limit(MOST_MARKS + 1).toArrow().column(0).to_numpy()
+    wanted = np.full(MARKS, len(marks) > MOST_MARKS)
+    wanted[marks] = True
+    shared = given.sparkSession.sparkContext.broadcast(np.packbits(wanted))
+    schema = pa.schema([("key", pa.int64()), ("own", pa.binary())])
 
-    ones = np.bitwise_count(fps).astype(np.int64)
-    step = 1024
-    alone = first == n
-    for i in range(0, first, step):
-        a_hi = min(i + step, first)
-        for j in range(i if alone else first, n, step):
-            b_hi = min(j + step, n)
-            if ones[j] - ones[a_hi - 1] > radius or ones[i] - ones[b_hi - 1] > radius:  # tiles are sorted by set bits
-                continue
-            near = np.bitwise_count(fps[i:a_hi, None] ^ fps[None, j:b_hi]) <= radius
-            least, most = np.minimum(sizes[i:a_hi, None], sizes[None, j:b_hi]), np.maximum(sizes[i:a_hi, None], sizes[None, j:b_hi])
-            near &= least >= similarity * most
-            for x in np.flatnonzero(near.any(axis=1)).tolist():
-                u = i + x
-                mine = top(u)
-                others = np.flatnonzero(near[x]) + j
-                if alone:
-                    others = others[others > u]
-                for y in others[root[others] != mine].tolist():
-                    if root[y] == mine or (other := top(y)) == mine:
-                        root[y] = mine
-                        continue
-                    if estimate(sketches[u], int(sizes[u]), sketches[y], int(sizes[y])) >= similarity:
-                        mine, other = min(mine, other), max(mine, other)
-                        root[other] = mine
-    return np.array([top(i) for i in range(n)])
-
-
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, radius: int = WIDE_RADIUS) -> DataFrame:
-    """doc_id, key (hash of the text), component_id: groups of documents whose shingle sets are alike.
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        wanted = np.unpackbits(shared.value).astype(bool)
+        for batch in batches:
+            batch = batch.filter(pa.array(wanted[column(batch, "key").to_numpy() % MARKS]))
+            for lo, hi, texts in text_slices(batch, 1_000_000):
+                own = pa.array([shingle_set(t, shingle).tobytes() for t in texts], pa.binary())
+                yield pa.RecordBatch.from_arrays([column(batch, "key").slice(lo, hi - lo), own], schema=schema)
+
+    sets = given.select("key", "text").mapInArrow(work, "key long, own binary")
+    return stored(sets if single else sets.dropDuplicates(["key"]), "sets")
 
-    Documents alike by ``similarity`` differ in size by at most that ratio, so tiles
-    are cut by size (bands of ratio GROWTH; a band meets itself and the next) and
-    by hash. Fingerprints within ``radius`` are candidates; similarity is taken
-    from sketches of SKETCH hashes: exact for smaller documents, else with a
-    standard error of about 0.035 at 0.8.
-    """
-    schema = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("fp", pa.int64()), ("n", pa.int64()), ("sketch", pa.binary())])
+
+def verified(pairs: DataFrame, sets: DataFrame, similarity: Fraction) -> DataFrame:
+    """The pairs a, b whose whole sets are alike."""
 
     def work(batch: pa.RecordBatch):
-        own = [profile(t, shingle) for _, _, texts in text_slices(batch, 3_000_000) for t in texts]
-        yield pa.RecordBatch.from_arrays(
-            [column(batch, "doc_id"), column(batch, "key"), pa.array(np.array([o[0] for o in own], np.uint64).view(np.int64)), pa.array([o[1] for o in own], pa.int64()), pa.array([o[2] for o in own], pa.binary())], schema=schema
-        )
+        own = [[np.frombuffer(v.as_buffer(), np.uint64) for v in column(batch, c)] for c in ("own_a", "own_b")]
+        yield batch.select(["a", "b"]).filter(pa.array([alike(x, y, similarity) for x, y in zip(*own, strict=True)]))
+
+    of = lambda c: sets.select(F.col("key").alias(c), F.col("own").alias(f"own_{c}"))
+    return stored(pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "own_a", "own_b").mapInArrow(by_batch(work), "a long, b long"), "alike")
+
 
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """doc_id, key (hash of the text), component_id: groups of documents whose shingle sets are alike.
+
+    Exact (shingles are told apart by 64-bit hashes). In one order of all shingles,
+    two sets alike by t share a shingle among the first n - ceil(t n) + 1 of each,
+    so these are dealt out as buckets. Sizes and places bound the overlap from
+    above; every pair that passes is compared on its whole sets. Large buckets
+    first give only pairs of near rank, then all pairs that are not in one
+    component by then: a group of near copies does not become pairs.
+    """
+    t = Fraction(str(similarity))
     given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_of()).alias("key"), text_of().alias("text"))
-    rows = stored(given.mapInArrow(by_batch(work), "doc_id long, key long, fp long, n long, sketch binary"), "profiles")
-    band = F.when(F.col("n") > 0, F.floor(F.log("n") / float(np.log(GROWTH)) + 1e-9)).otherwise(-1).cast("int")
-    nodes = rows.groupBy("key").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("sketch").alias("sketch")).withColumn("band", band)
-    # A number for each band of sizes: at most about a hundred rows.
-    counts = {r.band: -(-r.c // TILE_NODES) for r in rows.withColumn("band", band).groupBy("band").agg(F.count("*").alias("c")).collect()}
-    if not counts:
+    rows = stored(given.select("doc_id", "key"), "keys")
+    total, distinct = rows.agg(F.count("*"), F.count_distinct("key")).first()
+    if not total:
         return rows.select("doc_id", "key", F.col("doc_id").alias("component_id"))
-    tiles = F.create_map(*(F.lit(x) for kv in counts.items() for x in kv))
-    k = lambda b: F.coalesce(F.try_element_at(tiles, b), F.lit(0))
-    nodes = nodes.withColumn("tile", F.pmod(F.xxhash64("key", F.lit(1)), k(F.col("band"))).cast("int"))
-    upto = lambda m: F.filter(F.sequence(F.lit(0), F.greatest(m - 1, F.lit(0))), lambda x: x < m)
-    b, t = F.col("band"), F.col("tile")
-    pair = lambda b1, t1, b2, t2, side: F.struct(b1.alias("b1"), t1.cast("int").alias("t1"), b2.alias("b2"), t2.cast("int").alias("t2"), side.alias("side"))
-    home = F.transform(upto(k(b)), lambda x: pair(b, F.least(t, x), b, F.greatest(t, x), F.when(t <= x, 0).otherwise(1)))
-    above = F.transform(upto(k(b + 1)), lambda x: pair(b, t, b + 1, x, F.lit(0)))
-    below = F.transform(upto(k(b - 1)), lambda x: pair(b - 1, x, b, t, F.lit(1)))
-    dealt = nodes.select("key", "fp", "n", "sketch", F.explode(F.concat(home, above, below)).alias("p")).select("key", "fp", "n", "sketch", "p.*")
-    edges = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-
-    def compare(table: pa.Table) -> pa.Table:
-        fps = table.column("fp").to_numpy().view(np.uint64)
-        order = np.lexsort((np.bitwise_count(fps), table.column("side").to_numpy()))
-        fps, sizes, keys = fps[order], table.column("n").to_numpy()[order], table.column("key").to_numpy()[order]
-        raw = table.column("sketch").to_pylist()
-        sketches = [np.frombuffer(raw[i], "<u4") for i in order.tolist()]
-        first = len(fps) if table.column("b1")[0].as_py() == table.column("b2")[0].as_py() and table.column("t1")[0].as_py() == table.column("t2")[0].as_py() else int((table.column("side").to_numpy() == 0).sum())
-        root = joined_tiles(fps, sizes, sketches, first, similarity, radius)
-        moved = np.flatnonzero(root != np.arange(len(root)))
-        return pa.Table.from_arrays([pa.array(keys[moved]), pa.array(keys[root[moved]])], schema=edges)
-
-    labels = components(dealt.groupBy("b1", "t1", "b2", "t2").applyInArrow(compare, "a long, b long"))
-    named = rows.select("doc_id", "key").join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
+    given = given.select("key", "text")
+    shared = docs.sparkSession.sparkContext.broadcast(common_shingles(given, total, shingle))
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common, seen = shared.value, set()
+        for batch in batches:
+            keys = column(batch, "key").to_pylist()
+            for lo, _, texts in text_slices(batch, 1_000_000):
+                out: list[tuple[np.ndarray, int, int]] = []
+                for key, text in zip(keys[lo : lo + len(texts)], texts, strict=True):
+                    if total != distinct:
+                        if key in seen:
+                            continue
+                        seen.add(key)
+                    own = shingle_set(text, shingle)
+                    out.append((prefix(own, common, t), len(own), key))
+                if out:
+                    many = np.array([len(o[0]) for o in out])
+                    place = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+                    at = (np.repeat(np.array([o[1] for o in out], np.int64), many) << 32) | place
+                    cols = np.concatenate([o[0] for o in out]).view(np.int64), at, np.repeat(np.array([o[2] for o in out], np.int64), many)
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], schema=DEALT)
+
+    def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for cols in whole_buckets(batches, ("token", "at", "key")):
+            if len(cols[0]):
+                yield first_pairs(*cols, t)
+
+    def further(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for cols in whole_buckets(batches, ("token", "at", "key", "root")):
+            if len(cols[0]):
+                yield from further_pairs(*cols, t)
+
+    dealt = given.mapInArrow(deal, "token long, at long, key long").repartition("token").sortWithinPartitions("token", "at", "key")
+    found = stored(dealt.mapInArrow(first, "token long, x long, y long"), "found")
+    pairs = stored(found.where("token IS NULL").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "pairs")
+    large = found.where("token IS NOT NULL").select("token", F.col("y").alias("at"), F.col("x").alias("key"))
+    keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).union(large.select("key"))
+    sets = whole_sets(given, keys, total == distinct, shingle)
+    edges = verified(pairs, sets, t)
+    labels = stored(components(edges), "labels")
+    if large.limit(1).count():
+        told = large.join(labels, F.col("key") == F.col("node"), "left").select("token", "at", "key", F.coalesce("root", "key").alias("root"))
+        more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(further, "a long, b long").distinct()
+        more = stored(more.join(pairs, ["a", "b"], "left_anti"), "more")
+        edges = edges.union(verified(more, sets, t))
+        labels = components(edges)
+    named = rows.join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
     ids = named.groupBy("root").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("members"))
     return join_hot(named, ids, ["root"], "members").select("doc_id", "key", "component_id")
 
