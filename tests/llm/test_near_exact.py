@@ -82,3 +82,14 @@ def test_no_pair_is_lost_whatever_the_order():
         met = [simhash_dedup.may_be_alike(np.array([len(a) << 32 | pa.index(x)]), np.array([len(b) << 32 | pb.index(x)]), t)[0] for x in set(pa) & set(pb)]
         if simhash_dedup.alike(a, b, t):
             assert any(met)
+
+
+def test_repeated_lines_do_not_part_copies(spark):
+    """A copy that repeats one of its lines 40 times has nearly the same set of shingles."""
+    rng = random.Random(8)
+    texts = []
+    for _ in range(20):
+        own = words(rng, 404)
+        texts += [" ".join(own), " ".join(own[:200] + own[200:214] * 40 + own[214:])]
+    assert all(similarity(*texts[i : i + 2]) > Fraction(9, 10) for i in range(0, 40, 2))
+    assert groups(spark, texts) == [i - i % 2 for i in range(40)]
