@@ -20,21 +20,34 @@ ASCII_SPACE = r"[\x20\x09-\x0D]+"
 def scratch_dir(spark: SparkSession, name: str) -> str:
     """A new folder below the shared checkpoint folder of the session.
 
-    Only where ``spark.checkpoint.dir`` is unset (tests on one machine) a
-    temporary folder of this machine is used.
+    Only where ``spark.checkpoint.dir`` is unset and the master is local (tests on
+    one machine) a temporary folder of this machine is used.
     """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = "file://" + os.path.join(tempfile.gettempdir(), "roadmatch-scratch")
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
+def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """df written to shared storage and read again, and its folder."""
+    path = scratch_dir(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
     """Write to shared storage and read again: cuts the lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = scratch_dir(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return written(df, name)[0]
+
+
+def removed(spark: SparkSession, path: str) -> None:
+    """Delete a folder that nothing reads any more."""
+    jvm = spark.sparkContext._jvm
+    own = jvm.org.apache.hadoop.fs.Path(path)
+    own.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(own, True)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -98,15 +111,23 @@ def widened(schema: T.StructType, **more: T.DataType) -> T.StructType:
     return T.StructType([*schema.fields, *(T.StructField(k, v) for k, v in more.items())])
 
 
+def matched(docs: DataFrame, listed: DataFrame, keys: dict[str, Column], how: str) -> DataFrame:
+    names = {k: next(n for n in (f"{k}_{i}" for i in range(len(docs.columns) + 1)) if n not in docs.columns) for k in keys}
+    own = listed.select(*(F.col(k).alias(n) for k, n in names.items()))
+    return docs.join(own.hint("merge"), [value.eqNullSafe(F.col(names[k])) for k, value in keys.items()], how)
+
+
 def without(docs: DataFrame, gone: DataFrame, keys: dict[str, Column]) -> DataFrame:
     """docs without the rows that gone lists. keys: for each column of gone, what it equals in docs.
 
     Always a sort-merge join, so that a run grows with its input alike at every size.
     """
-    names = {k: next(n for n in (f"{k}_{i}" for i in range(len(docs.columns) + 1)) if n not in docs.columns) for k in keys}
-    own = gone.select(*(F.col(k).alias(n) for k, n in names.items()))
-    met = [value.eqNullSafe(F.col(names[k])) for k, value in keys.items()]
-    return docs.join(own.hint("merge"), met, "left_anti")
+    return matched(docs, gone, keys, "left_anti")
+
+
+def matching(docs: DataFrame, listed: DataFrame, keys: dict[str, Column]) -> DataFrame:
+    """The rows of docs that are listed; else as ``without``."""
+    return matched(docs, listed, keys, "left_semi")
 
 
 class Interner(dict):
@@ -142,9 +163,11 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
 
     edges: a, b (long, no nulls). Result: node, root (the smallest node
     reachable); nodes without an edge are absent. Each round is written to
-    shared storage; only a row of sums per round comes to the driver.
+    shared storage and replaces the one before; only a row of sums per round
+    comes to the driver. Labels that still change after most_rounds are an error.
     """
-    work = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
+    spark = edges.sparkSession
+    work, path = written(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     before = None
     for _ in range(most_rounds):
         both = work.union(work.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -152,13 +175,17 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a")
-        work = stored(
+        old = path
+        work, path = written(
             small.select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct(), "edges"
         )
+        removed(spark, old)
         now = tuple(work.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if now == before:
             break
         before = now
+    else:
+        raise RuntimeError(f"components still change after {most_rounds} rounds")
     return work.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node").unionByName(
         work.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()
     ).groupBy("node").agg(F.min("root").alias("root"))

@@ -18,30 +18,26 @@ passage, with the least edits, then the first end.
 
 from __future__ import annotations
 
-import re
+from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, documents, text_slices
+from roadmatch.llm.common import by_batch, column, documents, stored, text_slices
 
 Q = 8
 RATE = 0.1
 BLOCK_CHARS = 4_000_000
 SLOTS = 1 << 22
-SPACES = re.compile(r"[\x20\x09-\x0D]+")
+HITS_AT_ONCE = 4_000_000
 
 
 def canonical(text: str | None) -> str:
-    text = SPACES.sub(" ", text or "").strip(" ")
-    return text.lower() if text.isascii() else text.translate(LOWER)
-
-
-#: A-Z to a-z.
-LOWER = {c: c + 32 for c in range(ord("A"), ord("Z") + 1)}
+    return b" ".join((text or "").encode("utf-8", "surrogatepass").split()).lower().decode("utf-8", "surrogatepass")
 
 
 def codes(text: str) -> np.ndarray:
@@ -91,7 +87,7 @@ def prepare(rows: list[tuple[int | None, str]], q: int, rate: float) -> Passages
     order = np.argsort(flat, kind="stable")
     grams, first = np.unique(flat[order], return_index=True)
     slots = np.zeros(SLOTS, bool)
-    slots[(grams % np.uint64(SLOTS)).astype(np.int64)] = True
+    slots[(grams & np.uint64(SLOTS - 1)).astype(np.int64)] = True
     return Passages([i for i, _ in rows], texts, own, budget, need, grams, np.r_[first, len(flat)].astype(np.int64), item[order], offset[order], slots, np.flatnonzero(size < q).tolist())
 
 
@@ -118,6 +114,54 @@ def banded(passage: np.ndarray, region: np.ndarray, width: int, most: int) -> tu
     return (int(row[c]), int(ends[c])) if row[c] <= most else None
 
 
+def summed(keys: tuple[np.ndarray, ...], counts: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Distinct rows of keys, in order, with the sums of their counts last."""
+    order = np.lexsort(keys[::-1])
+    keys, counts = tuple(k[order] for k in keys), counts[order]
+    new = np.flatnonzero(np.r_[True, np.logical_or.reduce([k[1:] != k[:-1] for k in keys])]) if len(counts) else np.zeros(0, np.int64)
+    return *(k[new] for k in keys), np.add.reduceat(counts, new) if len(new) else counts
+
+
+def bands_with_enough(p: Passages, pos: np.ndarray, doc: np.ndarray, g: np.ndarray, many: np.ndarray, most: int = HITS_AT_ONCE) -> Iterator[tuple[int, int, int]]:
+    """(text, passage, band) of the bands with enough shared q-grams, in order within a text.
+
+    pos: places in the texts, moved so that no diagonal is below zero; many: how
+    often each q-gram g occurs in the passages. Hits are expanded ``most`` at a
+    time whatever text or q-gram they belong to; counts of a text that goes on in
+    the next run are carried over.
+    """
+    done = np.cumsum(many)
+    total, lo, carried = int(done[-1]), 0, None
+    while lo < total:
+        hi = min(lo + most, total)
+        a, b = np.searchsorted(done, (lo, hi - 1), side="right").tolist()
+        n = many[a : b + 1].copy()
+        n[-1] -= done[b] - hi
+        n[0] -= lo - (done[a] - many[a])
+        which = np.repeat(np.arange(a, b + 1), n)
+        place = np.arange(lo, hi) + (p.first[g] - done + many)[which]
+        item, d = p.item[place], doc[which].astype(np.int64)
+        low = (pos[which] - p.offset[place]) // (p.budget[item] + 1)
+        # A diagonal lies in its band and in the one before. Keys of one run are ranked first, so that they fit a number.
+        pair, rank = np.unique(d * len(p.ids) + item, return_inverse=True)
+        base, span = int(low.min()) - 1, int(low.max() - low.min()) + 2
+        key = rank * span + (low - base)
+        if len(pair) * span <= 4 * most:
+            counts = np.bincount(key, minlength=len(pair) * span) + np.bincount(key - 1, minlength=len(pair) * span)
+            bands = np.flatnonzero(counts)
+            counts = counts[bands]
+        else:
+            bands, counts = np.unique(np.concatenate((key, key - 1)), return_counts=True)
+        own = pair[bands // span] // len(p.ids), pair[bands // span] % len(p.ids), bands % span + base
+        if carried is not None:
+            *own, counts = summed(tuple(np.concatenate(x) for x in zip(carried[:-1], own, strict=True)), np.concatenate((carried[-1], counts)))
+        open_ = own[0] == (doc[which[-1]] if hi < total else -1)  # the last text may go on
+        carried = (*(x[open_] for x in own), counts[open_])
+        enough = ~open_ & (counts >= p.need[own[1]])
+        yield from zip(*(x[enough].tolist() for x in own), strict=True)
+        lo = hi
+
+
 def occurrences(p: Passages, texts: list[str], q: int) -> list[tuple[int, int, int, int]]:
     """(text, passage, edits, end) of the passages that canonical texts hold."""
     out: dict[tuple[int, int], tuple[int, int]] = {}
@@ -131,7 +175,7 @@ def occurrences(p: Passages, texts: list[str], q: int) -> list[tuple[int, int, i
                 found(d, i, 0, at + len(p.texts[i]))
     joined = codes("\0".join(texts))
     h = gram_hashes(joined, q)
-    at = np.flatnonzero(p.slots[(h % np.uint64(SLOTS)).astype(np.int64)]) if len(h) else np.zeros(0, np.int64)
+    at = np.flatnonzero(p.slots[(h & np.uint64(SLOTS - 1)).view(np.int64)]) if len(h) else np.zeros(0, np.int64)
     if len(at) and len(p.grams):
         g = np.minimum(np.searchsorted(p.grams, h[at]), len(p.grams) - 1)
         real = p.grams[g] == h[at]
@@ -141,30 +185,13 @@ def occurrences(p: Passages, texts: list[str], q: int) -> list[tuple[int, int, i
     ends = np.cumsum([len(t) + 1 for t in texts])
     starts = ends - np.array([len(t) + 1 for t in texts])
     many = p.first[g + 1] - p.first[g]
-    cand: list[np.ndarray] = []
-    cuts = np.searchsorted(np.cumsum(many), np.arange(0, int(many.sum()), 4_000_000), side="left")
-    # Runs of hits end between documents, so that no band is split.
     doc_of = np.searchsorted(ends, at, side="right")
-    edges = sorted({0, len(at), *(int(np.searchsorted(doc_of, doc_of[c])) for c in cuts.tolist() if c < len(at))})
-    for lo, hi in zip(edges[:-1], edges[1:], strict=True):
-        n, gs = many[lo:hi], g[lo:hi]
-        which = np.repeat(np.arange(hi - lo), n)
-        place = p.first[gs][which] + (np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n))
-        item, offset = p.item[place], p.offset[place]
-        pos, doc = at[lo:hi][which], doc_of[lo:hi][which]
-        band_step = p.budget[item] + 1
-        low = (pos - starts[doc] - offset + len(joined)) // band_step  # not below zero
-        key = (doc.astype(np.int64) * len(p.ids) + item) * (1 << 34) + low
-        both = np.concatenate((key, key - 1))  # a diagonal lies in its band and in the one before
-        bands, counts = np.unique(both, return_counts=True)
-        cand.append(bands[counts >= p.need[(bands >> 34) % len(p.ids)]])
-    for key in np.concatenate(cand).tolist():
-        band, pair = key & ((1 << 34) - 1), key >> 34
-        d, i = divmod(pair, len(p.ids))
+    shift = len(joined)
+    for d, i, band in bands_with_enough(p, at - starts[doc_of] + shift, doc_of, g, many):
         k = int(p.budget[i])
         if out.get((d, i), (k + 1, 0))[0] == 0:
             continue
-        first = band * (k + 1) - len(joined)  # the band's first diagonal
+        first = band * (k + 1) - shift  # the band's first diagonal
         lo = max(0, first - k)
         if first + 3 * (k + 1) <= lo:  # the band ends before the text begins
             continue
@@ -178,7 +205,7 @@ HITS = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("edits", pa.
 HITS_DDL = "doc_id long, item_id long, edits long, end_pos long, similarity double"
 
 
-def blocks_of(benchmark: DataFrame, block_chars: int) -> list[list[tuple[int | None, str]]]:
+def blocks_of(benchmark: DataFrame, block_chars: int) -> Iterator[list[tuple[int | None, str]]]:
     """The benchmark's distinct passages, block by block, each of about block_chars characters."""
     own = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("text IS NOT NULL")
     n = own.agg(F.sum(F.length("text"))).first()[0] or 0
@@ -192,7 +219,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, q: int = Q, rate: float
     """doc_id, item_id, edits, end_pos (in the compared form), similarity."""
     spark = docs.sparkSession
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    out = None
+    parts = []
     for rows in blocks_of(benchmark, block_chars):
         shared = spark.sparkContext.broadcast(prepare(rows, q, rate))  # of block_chars characters
 
@@ -204,17 +231,19 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, q: int = Q, rate: float
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows, strict=True), HITS.types, strict=True)], schema=HITS)
 
-        part = own.mapInArrow(by_batch(work), HITS_DDL)
-        out = part if out is None else out.unionByName(part)
-    return out if out is not None else spark.createDataFrame([], HITS_DDL)
+        parts.append(stored(own.mapInArrow(by_batch(work), HITS_DDL), "hits"))
+        shared.destroy()  # one block at a time is held
+    return reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], HITS_DDL)
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, q: int = Q, rate: float = RATE) -> DataFrame:
-    """docs without those that hold a benchmark passage."""
-    spark = docs.sparkSession
-    blocks = list(blocks_of(benchmark, BLOCK_CHARS)) if benchmark is not None else []
-    for rows in blocks:
-        shared = spark.sparkContext.broadcast(prepare(rows, q, rate))
+def clean(docs: DataFrame, benchmark: DataFrame, q: int = Q, rate: float = RATE, block_chars: int = BLOCK_CHARS) -> DataFrame:
+    """docs without those that hold a benchmark passage. Null and empty texts hold none and stay, and so does all where the benchmark is empty."""
+    spark, before = docs.sparkSession, None
+    for rows in blocks_of(benchmark, block_chars):
+        if before is not None:
+            docs = stored(docs, "cleaned")
+            before.destroy()
+        shared = before = spark.sparkContext.broadcast(prepare(rows, q, rate))
 
         def work(batch: pa.RecordBatch, shared=shared):
             keep = np.ones(batch.num_rows, bool)

@@ -40,6 +40,11 @@ class Filters:
     false_rate: np.ndarray  # of each language
 
 
+def letters(words: list[str]) -> list[str]:
+    """The words without digits and signs that Python's word class lets through, such as fractions."""
+    return [w if w.isalpha() else "".join(filter(str.isalpha, w)) for w in words]
+
+
 def grams(words: list[str], sizes: tuple[int, ...] = SIZES) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the padded words' n-grams, and how many each word has."""
     lens = np.array([len(w) for w in words], np.int64) + 2
@@ -88,7 +93,7 @@ def fit(docs: DataFrame, usable: Column, *, sample_docs: int = 1500, least_share
             by.setdefault(lang, []).extend(WORDS(text.lower()))
         for lang, ws in by.items():
             if ws:
-                h, n = np.unique(grams(ws)[0], return_counts=True)
+                h, n = np.unique(grams(letters(ws))[0], return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array([lang] * len(h)), pa.array(h.view(np.int64)), pa.array(n)], names=["lang", "gram", "n"])
 
     table = sample.select("lang", "text").mapInArrow(by_batch(count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
@@ -111,7 +116,7 @@ def word_hits(filters: Filters, words: list[str], hashes: int = HASHES) -> np.nd
     out = np.zeros((len(words), n + 1), np.int64)
     if not words:
         return out
-    h, sizes = grams(words)
+    h, sizes = grams(letters(words))
     out[:, 0] = sizes
     at = places(h, len(filters.masks), hashes)
     held = filters.masks[at[0]]
@@ -142,6 +147,10 @@ def predict_batch(filters: Filters, texts: list[str | None]) -> tuple[list[str],
             scores.append(0.0)
             continue
         got = hits[all_hits[lo:hi]].sum(axis=0)
+        if not got[0]:
+            names.append(UNKNOWN)
+            scores.append(0.0)
+            continue
         share = np.clip((got[1:] / got[0] - filters.false_rate) / np.maximum(1 - filters.false_rate, 1e-9), 0.0, 1.0)
         best = int(np.argmax(share))
         names.append(filters.languages[best])
@@ -161,11 +170,19 @@ def predict(docs: DataFrame, filters: Filters, name: str = "lang_pred", score: s
     return docs.mapInArrow(by_batch(work), widened(docs.schema, **{name: T.StringType(), score: T.DoubleType()}))
 
 
-def accepted(docs: DataFrame, usable: Column) -> DataFrame:
-    """docs without those whose language cannot be told."""
-    filters = fit(docs, usable)
+def accepted(docs: DataFrame, usable: Column, least_score: float = 0.1) -> DataFrame:
+    """docs without those whose language cannot be told: null, without a letter, or fewer than
+    ``least_score`` of their n-grams (false hits taken off) in the best language's filter.
+
+    A document in a language or script that no label names scores near 0. Without
+    any labelled row, or without a column ``lang``, every document with a letter stays.
+    """
+    own = docs if "lang" in docs.columns else docs.withColumn("lang", F.lit(None).cast("string"))
+    filters = fit(own, usable)
+    if not filters.languages:
+        return docs.where(F.col("text").rlike(r"\p{L}"))
     name, score = (x if x not in docs.columns else f"{x}_{len(docs.columns)}" for x in ("lang_pred", "lang_score"))
-    return predict(docs, filters, name, score).where(F.col(name) != UNKNOWN).select(*docs.columns)
+    return predict(docs, filters, name, score).where((F.col(name) != UNKNOWN) & (F.col(score) >= least_score)).select(*docs.columns)
 
 
 def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

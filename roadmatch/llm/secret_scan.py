@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, text_of, texts_of
+from roadmatch.llm.common import by_batch, column, text_of, text_slices
 
 # The kinds of base spans, in order, and their patterns.
 KINDS = ("assign", "access", "hex")
@@ -34,7 +34,8 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 CONFIRMED = ("signed_token", "pem_key", "der_key", "ssh_key")
 ORDER = {k: i for i, k in enumerate((*KINDS, *CONFIRMED))}
 SIGNED = re.compile(r"(?<![A-Za-z0-9_-])([A-Za-z0-9_-]{10,})\.([A-Za-z0-9_-]{4,})\.([A-Za-z0-9_-]*)(?![A-Za-z0-9_-])")
-PEM = re.compile(r"-----BEGIN ([A-Z0-9 ]{1,40})-----([A-Za-z0-9+/=\s:,\\-]*?)-----END \1-----")
+PEM = re.compile(r"-----(BEGIN|END) ([A-Z0-9 ]{1,40})-----")
+PEM_BODY = re.compile(r"[A-Za-z0-9+/=\s:,\\-]*")
 BASE64 = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{40,}={0,2}")
 HEX_KEY = re.compile(r"(?<![0-9A-Fa-f])(?:[0-9A-Fa-f]{2}){24,}(?![0-9A-Fa-f])")
 #: Object identifiers of key algorithms (RSA, EC, Ed25519, X25519, Ed448, DSA), DER-encoded.
@@ -149,10 +150,15 @@ def is_signed_header(part: str) -> bool:
 def confirmed_spans(text: str) -> list[tuple[int, int, str]]:
     out = []
     if "-----BEGIN " in text:
-        for m in PEM.finditer(text):
-            body = "".join(line for line in m[2].replace("\\n", "\n").splitlines() if ":" not in line)
-            if m[1].endswith("KEY") and key_kind(decode64("".join(body.split()))):
-                out.append((m.start(), m.end(), "pem_key"))
+        opened = None
+        for m in PEM.finditer(text):  # an opening counts for the next mark only: linear in the text
+            if m[1] == "BEGIN":
+                opened = m
+            elif opened and opened[2] == m[2] and m[2].endswith("KEY") and PEM_BODY.fullmatch(text, opened.end(), m.start()):
+                body = "".join(line for line in text[opened.end() : m.start()].replace("\\n", "\n").splitlines() if ":" not in line)
+                if key_kind(decode64("".join(body.split()))):
+                    out.append((opened.start(), m.end(), "pem_key"))
+                opened = None
     if longest_run(text) < 24:
         return out
     if "." in text:
@@ -181,7 +187,7 @@ def find_secrets(docs: DataFrame) -> DataFrame:
     """One row a document: counts of base kinds, digest of base spans, all spans, number confirmed."""
 
     def work(batch: pa.RecordBatch):
-        found = [scan(t) for t in texts_of(batch)]
+        found = [scan(t) for _, _, texts in text_slices(batch, 3_000_000) for t in texts]
         counts = [[sum(s[2] == k for s in base) for base, _ in found] for k in KINDS]
         digests = [hashlib.sha256(written(base).encode()).hexdigest() for base, _ in found]
         spans = [written(base + more) for base, more in found]

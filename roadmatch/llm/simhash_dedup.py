@@ -20,6 +20,7 @@ from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -28,7 +29,6 @@ from roadmatch.llm.common import by_batch, column, components, documents, join_h
 
 RADIUS = 2
 TILE = 2048
-SMALL = 48
 NONE = np.zeros(0, np.uint64)
 
 
@@ -59,10 +59,11 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text")).mapInArrow(by_batch(work), "doc_id long, fp long")
 
 
-def roots(n: int, links: Iterator[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
-    """The smallest index linked to each of n, over links that come in runs."""
+def roots(n: int, links: Iterator[tuple[np.ndarray, np.ndarray]], most: int = 1 << 16) -> np.ndarray:
+    """The smallest index linked to each of n, over links that come in runs; these are put in ``most`` at a time."""
     root = np.arange(n)
-    for a, b in links:
+
+    def put(a: np.ndarray, b: np.ndarray) -> None:
         while len(a):
             x, y = root[a], root[b]
             apart = x != y
@@ -72,7 +73,18 @@ def roots(n: int, links: Iterator[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
                 up = root[root]
                 if np.array_equal(up, root):
                     break
-                root = up
+                root[:] = up
+
+    held, size = [], 0
+    for a, b in links:
+        if len(a):
+            held.append((a, b))
+            size += len(a)
+        if size >= most:
+            put(*map(np.concatenate, zip(*held, strict=True)))
+            held, size = [], 0
+    if held:
+        put(*map(np.concatenate, zip(*held, strict=True)))
     return root
 
 
@@ -86,27 +98,22 @@ def tile_links(fps: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.nd
             if ones[j] - most > radius:
                 break
             x, y = np.nonzero(np.bitwise_count(a[:, None] ^ fps[None, j : j + TILE]) <= radius)
-            yield x + i, y + j
+            apart = x + i < y + j
+            yield x[apart] + i, y[apart] + j
 
 
 def bucket_roots(keys: np.ndarray, fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """(fp, smallest linked fp) of whole buckets, sorted by key and number of set bits."""
-    n = len(fps)
+    """(fp, smallest linked fp) of whole buckets, sorted by key and number of set bits; each is compared in tiles."""
     starts = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
-    sizes = np.diff(np.r_[starts, n])
+    sizes = np.diff(np.r_[starts, len(fps)])
 
     def links():
-        size = np.repeat(sizes, sizes)
-        for d in range(1, min(SMALL, int(sizes.max(initial=0)))):
-            at = np.flatnonzero((keys[d:] == keys[:-d]) & (size[d:] <= SMALL))
-            at = at[np.bitwise_count(fps[at] ^ fps[at + d]) <= radius]
-            yield at, at + d
-        for s, m in zip(starts[sizes > SMALL].tolist(), sizes[sizes > SMALL].tolist(), strict=True):
+        for s, m in zip(starts[sizes > 1].tolist(), sizes[sizes > 1].tolist(), strict=True):
             for x, y in tile_links(fps[s : s + m], radius):
                 yield x + s, y + s
 
-    root = roots(n, links())
-    moved = np.flatnonzero(root != np.arange(n))
+    root = roots(len(fps), links())
+    moved = np.flatnonzero(root != np.arange(len(fps)))
     return fps[moved], fps[root[moved]]
 
 
@@ -189,6 +196,35 @@ def prefix(own: np.ndarray, common: np.ndarray, similarity: Fraction) -> np.ndar
     return own[: len(own) + 1 + -len(own) * similarity.numerator // similarity.denominator]
 
 
+def parities(own: np.ndarray) -> bytes:
+    """How many shingles fall in each of 64 or more cells, modulo 2; a power of two of cells, no fewer than shingles.
+
+    Each shingle that only one of two sets holds flips one cell, so no more cells
+    differ than shingles do.
+    """
+    cells = 64
+    while cells < len(own):
+        cells *= 2
+    return np.packbits(np.bincount((own & np.uint64(cells - 1)).astype(np.int64), minlength=cells) & 1, bitorder="little").tobytes()
+
+
+def cells_apart(x: bytes, y: bytes) -> int:
+    """Cells that differ, after folding the larger sketch to the smaller one's cells."""
+    if len(x) < len(y):
+        x, y = y, x
+    a, bits = int.from_bytes(x, "little"), 8 * len(x)
+    while bits > 8 * len(y):
+        bits //= 2
+        a = (a >> bits) ^ (a & ((1 << bits) - 1))
+    return (a ^ int.from_bytes(y, "little")).bit_count()
+
+
+def sketches_fit(x: bytes, nx: int, y: bytes, ny: int, similarity: Fraction) -> bool:
+    """Proven bound: false only for sets (of nx and ny shingles) that are not alike."""
+    p, q = similarity.numerator, similarity.denominator
+    return (p + q) * cells_apart(x, y) <= (q - p) * (nx + ny)
+
+
 def may_be_alike(x: np.ndarray, y: np.ndarray, similarity: Fraction) -> np.ndarray:
     """Proven bound for sets (size << 32 | place of a shared shingle): false only where they are not alike or share an earlier one."""
     nx, ny = x >> 32, y >> 32
@@ -215,8 +251,8 @@ def whole_buckets(batches: Iterator[pa.RecordBatch], names: tuple[str, ...]) ->
         yield [np.concatenate(c) for c in zip(*held, strict=True)]
 
 
-DEALT = pa.schema([("token", pa.int64()), ("at", pa.int64()), ("key", pa.int64())])
-FOUND = pa.schema([("token", pa.int64()), ("x", pa.int64()), ("y", pa.int64())])
+DEALT = pa.schema([("token", pa.int64()), ("at", pa.int64()), ("key", pa.int64()), ("sketch", pa.binary())])
+FOUND = pa.schema([("token", pa.int64()), ("x", pa.int64()), ("y", pa.int64()), ("sketch", pa.binary())])
 EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
@@ -241,7 +277,8 @@ def first_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, similarity:
     x, y = ordered_pairs(np.concatenate(a), np.concatenate(b)) if a else (NONE.view(np.int64), NONE.view(np.int64))
     left = np.flatnonzero(size > FEW)
     return pa.RecordBatch.from_arrays(
-        [pa.concat_arrays([pa.nulls(len(x), pa.int64()), pa.array(token[left])]), pa.array(np.r_[x, key[left]]), pa.array(np.r_[y, at[left]])], schema=FOUND
+        [pa.concat_arrays([pa.nulls(len(x), pa.int64()), pa.array(token[left])]), pa.array(np.r_[x, key[left]]), pa.array(np.r_[y, at[left]]), pa.nulls(len(x) + len(left), pa.binary())],
+        schema=FOUND,
     )
 
 
@@ -299,6 +336,18 @@ def whole_sets(given: DataFrame, keys: DataFrame, single: bool, shingle: int) ->
     return stored(sets if single else sets.dropDuplicates(["key"]), "sets")
 
 
+def plausible(pairs: DataFrame, sketches: DataFrame, similarity: Fraction) -> DataFrame:
+    """The pairs a, b whose sketches do not rule them out."""
+
+    def work(batch: pa.RecordBatch):
+        cols = [column(batch, c).to_pylist() for c in ("own_a", "n_a", "own_b", "n_b")]
+        yield batch.select(["a", "b"]).filter(pa.array([sketches_fit(*x, similarity) for x in zip(*cols, strict=True)], pa.bool_()))
+
+    of = lambda c: sketches.select(F.col("key").alias(c), F.col("sketch").alias(f"own_{c}"), F.col("n").alias(f"n_{c}"))
+    both = pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "own_a", "n_a", "own_b", "n_b")
+    return stored(both.mapInArrow(by_batch(work), "a long, b long"), "plausible")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, similarity: Fraction) -> DataFrame:
     """The pairs a, b whose whole sets are alike."""
 
@@ -311,21 +360,25 @@ def verified(pairs: DataFrame, sets: DataFrame, similarity: Fraction) -> DataFra
 
 
 def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """doc_id, key (hash of the text), component_id: groups of documents whose shingle sets are alike.
+    """doc_id, key (hash of the text), component_id, keep_key: groups of documents whose shingle sets are alike.
 
     Exact (shingles are told apart by 64-bit hashes). In one order of all shingles,
     two sets alike by t share a shingle among the first n - ceil(t n) + 1 of each,
     so these are dealt out as buckets. Sizes and places bound the overlap from
-    above; every pair that passes is compared on its whole sets. Large buckets
+    above; sketches of one bit a shingle bound the difference from below; every
+    pair that passes both is compared on its whole sets. Large buckets
     first give only pairs of near rank, then all pairs that are not in one
     component by then: a group of near copies does not become pairs.
+
+    component_id is the smallest doc_id of the group (null only where it holds
+    nothing else), keep_key the smallest key of the rows that carry it.
     """
     t = Fraction(str(similarity))
     given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_of()).alias("key"), text_of().alias("text"))
     rows = stored(given.select("doc_id", "key"), "keys")
     total, distinct = rows.agg(F.count("*"), F.count_distinct("key")).first()
     if not total:
-        return rows.select("doc_id", "key", F.col("doc_id").alias("component_id"))
+        return rows.select("doc_id", "key", F.col("doc_id").alias("component_id"), F.col("key").alias("keep_key"))
     given = given.select("key", "text")
     shared = docs.sparkSession.sparkContext.broadcast(common_shingles(given, total, shingle))
 
@@ -334,54 +387,83 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         for batch in batches:
             keys = column(batch, "key").to_pylist()
             for lo, _, texts in text_slices(batch, 1_000_000):
-                out: list[tuple[np.ndarray, int, int]] = []
+                out: list[tuple[np.ndarray, int, int, bytes]] = []
                 for key, text in zip(keys[lo : lo + len(texts)], texts, strict=True):
                     if total != distinct:
                         if key in seen:
                             continue
                         seen.add(key)
                     own = shingle_set(text, shingle)
-                    out.append((prefix(own, common, t), len(own), key))
+                    out.append((prefix(own, common, t), len(own), key, parities(own)))
                 if out:
                     many = np.array([len(o[0]) for o in out])
-                    place = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+                    starts = np.cumsum(many) - many
+                    place = np.arange(many.sum()) - np.repeat(starts, many)
                     at = (np.repeat(np.array([o[1] for o in out], np.int64), many) << 32) | place
                     cols = np.concatenate([o[0] for o in out]).view(np.int64), at, np.repeat(np.array([o[2] for o in out], np.int64), many)
-                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], schema=DEALT)
+                    sketch = np.full(len(at), None, object)  # travels with the first row of each text
+                    sketch[starts] = np.array([o[3] for o in out], object)
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, cols), pa.array(sketch, pa.binary())], schema=DEALT)
 
     def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for cols in whole_buckets(batches, ("token", "at", "key")):
+        sketches: list[pa.RecordBatch] = []
+
+        def tapped() -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                own = batch.filter(pc.is_valid(column(batch, "sketch")))
+                if own.num_rows:
+                    cols = [pa.nulls(own.num_rows, pa.int64()), column(own, "key"), pc.shift_right(column(own, "at"), 32), column(own, "sketch")]
+                    sketches.append(pa.RecordBatch.from_arrays(cols, schema=FOUND))
+                yield batch
+
+        for cols in whole_buckets(tapped(), ("token", "at", "key")):
+            yield from sketches
+            sketches.clear()
             if len(cols[0]):
                 yield first_pairs(*cols, t)
+        yield from sketches
 
     def further(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for cols in whole_buckets(batches, ("token", "at", "key", "root")):
             if len(cols[0]):
                 yield from further_pairs(*cols, t)
 
-    dealt = given.mapInArrow(deal, "token long, at long, key long").repartition("token").sortWithinPartitions("token", "at", "key")
-    found = stored(dealt.mapInArrow(first, "token long, x long, y long"), "found")
-    pairs = stored(found.where("token IS NULL").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "pairs")
+    dealt = given.mapInArrow(deal, "token long, at long, key long, sketch binary").repartition("token").sortWithinPartitions("token", "at", "key")
+    found = stored(dealt.mapInArrow(first, "token long, x long, y long, sketch binary"), "found")
+    sketches = found.where("sketch IS NOT NULL").select(F.col("x").alias("key"), F.col("y").alias("n"), "sketch")
+    if total != distinct:
+        sketches = stored(sketches.dropDuplicates(["key"]), "sketches")
+    pairs = stored(found.where("token IS NULL AND sketch IS NULL").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "pairs")
     large = found.where("token IS NOT NULL").select("token", F.col("y").alias("at"), F.col("x").alias("key"))
-    keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).union(large.select("key"))
-    sets = whole_sets(given, keys, total == distinct, shingle)
-    edges = verified(pairs, sets, t)
+
+    def alike_of(pairs: DataFrame) -> DataFrame:
+        left = plausible(pairs, sketches, t)
+        return verified(left, whole_sets(given, left.select(F.explode(F.array("a", "b")).alias("key")), total == distinct, shingle), t)
+
+    edges = alike_of(pairs)
     labels = stored(components(edges), "labels")
     if large.limit(1).count():
         told = large.join(labels, F.col("key") == F.col("node"), "left").select("token", "at", "key", F.coalesce("root", "key").alias("root"))
         more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(further, "a long, b long").distinct()
-        more = stored(more.join(pairs, ["a", "b"], "left_anti"), "more")
-        edges = edges.union(verified(more, sets, t))
+        edges = edges.union(alike_of(stored(more.join(pairs, ["a", "b"], "left_anti"), "more")))
         labels = components(edges)
     named = rows.join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
-    ids = named.groupBy("root").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("members"))
-    return join_hot(named, ids, ["root"], "members").select("doc_id", "key", "component_id")
+    ids = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("least"), F.count("*").alias("members"))
+    return join_hot(named, ids, ["root"], "members").select("doc_id", "key", F.col("least.doc_id").alias("component_id"), F.col("least.key").alias("keep_key"))
 
 
 def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """docs without those that are alike, directly or through others, to one with a smaller doc_id."""
-    gone = similar_groups(docs, shingle, similarity).where("doc_id <> component_id").select("doc_id", "key").distinct()
-    return without(docs, gone, {"doc_id": docs.doc_id, "key": F.xxhash64(text_of())})
+    """docs with one row of each group of documents that are alike, directly or through others.
+
+    The row with the smallest doc_id stays (a null id only where there is no
+    other); of rows that share that id the one whose text has the smallest hash,
+    and one of those that repeat both id and text.
+    """
+    groups = stored(similar_groups(docs, shingle, similarity), "groups")
+    gone = groups.where(~(F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("key") == F.col("keep_key")))).select("doc_id", "key").distinct()
+    left = without(docs, gone, {"doc_id": docs.doc_id, "key": F.xxhash64(text_of())})
+    rows, distinct = groups.agg(F.count("*"), F.count_distinct(F.struct(F.coalesce("doc_id", F.lit(0)), F.col("doc_id").isNull(), "key"))).first()
+    return left if rows == distinct else left.dropDuplicates(["doc_id", "text"])
 
 
 def op5_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
