@@ -1,15 +1,25 @@
 """Operator 9: personal data, by plain patterns and bootstrapped contexts.
 
 DataFrame functions only. The plain patterns give the base spans, which are the
-seeds. Seeds, and other tokens with at least four digits, are instances of a lexical
-pattern: the two words to their left, in lower case. Patterns and instances form a
-graph that is scored in rounds: a pattern's score is the mean score of its
-distinct instances, an instance's the chance that one of its patterns is right
-(seeds: 1). Patterns of a high score with enough known instances report their
-other instances, which are known in the next round.
-
-Positions count code points, ends are exclusive. Defined results: null text is
-the empty text; repeated rows are kept; an empty table gives no rows.
+seeds. Seeds, and other tokens with a digit, are instances of lexical patterns: the
+two words to their left, the two to their right, the words on both sides, and the
+word to their left with the token's shape; all in lower case. Patterns and
+instances form a graph that is scored in rounds until no score moves:
+
+    trust(pattern) = P / (P + N + 1)
+    score(instance) = 1 - product of (1 - trust) over its patterns
+
+P sums the scores of the pattern's distinct instances, seeds at 1 and others at
+half their score; N counts instances known not to identify anyone (short plain
+numbers, addresses and card numbers that fail their check). Unseen instances
+thus count neither for nor against a context. Scores start at nought and only
+rise, so the rounds end. Patterns of at least ``least_score`` with ``least_known``
+distinct seeds report their other instances.
+
+Positions count code points, ends are exclusive. A word of over 100 characters, or
+white space of over 20, is no context. Tokens without a digit, such as names, are
+no instances. Defined results: null text is the empty text; repeated rows are
+kept; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -17,7 +27,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import documents, stored, text_of
+from roadmatch.llm.common import documents, removed, stored, text_of
+from roadmatch.llm.common import written as written_out
 
 #: Kinds in the order in which they are listed; the last is what contexts find.
 KINDS = ("email", "ip", "card", "phone", "context")
@@ -30,10 +41,18 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 #: A token with a digit that begins with a letter, a digit, + or #.
 TOKEN = r"(?<=[\x20\x09-\x0D])(?=[^0-9\x20\x09-\x0D]*+[0-9])[A-Za-z0-9+#][^\x20\x09-\x0D]*+"
 
-ROUNDS = 3
 LEAST_SCORE = 0.8
 LEAST_KNOWN = 3
-LEAST_DIGITS = 4
+#: Characters of a token that may be an instance; a change of scores below which the rounds end, and their most.
+LEAST_CHARS = 4
+STILL = 1e-3
+MOST_ROUNDS = 50
+#: ASCII white space and others, for words beside a token within a window of characters.
+SPACE, OTHER, WINDOW = r"[\x20\x09-\x0D]", r"[^\x20\x09-\x0D]", 256
+LEFT = rf"(?:^|{SPACE})({OTHER}{{1,100}}){SPACE}{{1,20}}({OTHER}{{1,100}}){SPACE}{{1,20}}$"
+RIGHT = rf"^[^A-Za-z0-9\x20\x09-\x0D]*+{SPACE}{{1,20}}({OTHER}{{1,100}})(?:{SPACE}{{1,20}}({OTHER}{{1,100}}))?+(?:{SPACE}|$)"
+#: Numbers that identify no one, in lower case.
+PLAIN_NUMBER = r"^[0-9]{1,4}([.,][0-9]{1,3})?$"
 
 
 def spans(text: Column, pattern: str) -> Column:
@@ -99,64 +118,99 @@ def written(items: Column) -> Column:
 
 
 def with_instances(rows: DataFrame) -> DataFrame:
-    """rows with occ: base spans and other tokens with digits, each with up to 80 characters before it."""
+    """rows with occ: base spans and other tokens with digits, each with the characters beside it."""
     trimmed = F.transform(spans(F.col("t"), TOKEN), lambda s: F.struct(s["start"].alias("start"), F.regexp_replace(s["match"], r"[^A-Za-z0-9]+$", "").alias("value")))
-    tokens = F.filter(trimmed, lambda s: F.length(digits(s["value"])) >= LEAST_DIGITS)
-    apart = F.filter(tokens, lambda s: ~F.exists("base", lambda b: (b["start"] < s["start"] + F.length(s["value"])) & (s["start"] < b["end"])))
-
-    def before(start: Column) -> Column:
-        return F.substring(F.col("t"), F.greatest(start - 79, F.lit(1)), F.least(start, F.lit(80)))
+    apart = F.filter(trimmed, lambda s: ~F.exists("base", lambda b: (b["start"] < s["start"] + F.length(s["value"])) & (s["start"] < b["end"])))
 
     def instance(start: Column, value: Column, seed: bool) -> Column:
-        return F.struct(start.alias("start"), value.alias("value"), before(start).alias("before"), F.lit(seed).alias("seed"))
+        before = F.substring(F.col("t"), F.greatest(start - (WINDOW - 1), F.lit(1)), F.least(start, F.lit(WINDOW)))
+        after = F.substring(F.col("t"), start + F.length(value) + 1, F.lit(WINDOW))
+        return F.struct(start.alias("start"), value.alias("value"), F.lower(before).alias("before"), F.lower(after).alias("after"), F.lit(seed).alias("seed"))
 
     seeds = F.transform("base", lambda b: instance(b["start"], F.substring(F.col("t"), b["start"] + 1, b["end"] - b["start"]), True))
     others = F.transform(apart, lambda s: instance(s["start"], s["value"], False))
-    none = F.expr("CAST(array() AS array<struct<start:int,value:string,before:string,seed:boolean>>)")
+    none = F.expr("CAST(array() AS array<struct<start:int,value:string,before:string,after:string,seed:boolean>>)")
     found = F.when(F.col("t").rlike("[0-9]"), F.concat(seeds, others)).when(F.size("base") > 0, seeds).otherwise(none)
     return rows.select("doc_key", "base", found.alias("occ"))
 
 
+def shape(value: Column) -> Column:
+    """Digits as 9, letters as a, runs of one sign as that sign once."""
+    kinds = F.regexp_replace(F.regexp_replace(value, "[0-9]+", "9"), r"\p{L}+", "a")
+    return F.regexp_replace(kinds, r"(.)\1+", "$1")
+
+
+def harmless(value: Column) -> Column:
+    """Whether a value that is no seed is known to identify no one."""
+    number = digits(value)
+    address = value.rlike(r"^[0-9]+\.[0-9]+\.[0-9]+(\.[0-9]+)?$")
+    return value.rlike(PLAIN_NUMBER) | address | (value.rlike(r"^[0-9]([\x20-]?[0-9])+$") & F.length(number).between(14, 19))
+
+
 def occurrences(rows: DataFrame) -> DataFrame:
-    """doc_key, start, end, pattern, value, seed: instances by the two words before them."""
+    """doc_key, start, end, patterns, value, seed, harmless."""
     each = rows.select("doc_key", F.explode("occ").alias("s"))
-    left = F.regexp_extract(F.lower("s.before"), r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+([^\x20\x09-\x0D]+)[\x20\x09-\x0D]+$", 0)
-    return (
-        each.select("doc_key", "s.start", "s.value", "s.seed", F.regexp_replace(F.trim(left), r"[\x20\x09-\x0D]+", " ").alias("pattern"))
-        .where((F.col("pattern") != "") & ~F.col("pattern").rlike("[0-9]"))
-        .select("doc_key", "start", (F.col("start") + F.length("value")).alias("end"), "pattern", F.lower("value").alias("value"), "seed")
+    word = lambda side, pattern, i: F.regexp_extract(f"s.{side}", pattern, i)
+    cut = each.select(
+        "doc_key", "s.start", (F.col("s.start") + F.length("s.value")).alias("end"), F.lower("s.value").alias("value"), "s.seed",
+        word("before", LEFT, 1).alias("l2"), word("before", LEFT, 2).alias("l1"), word("after", RIGHT, 1).alias("r1"), word("after", RIGHT, 2).alias("r2"),
+    )
+    of = lambda kind, *parts: F.when(
+        F.forall(F.array(*parts), lambda x: (x != "") & ~x.rlike("[0-9]")), F.concat_ws(" ", F.lit(kind), *parts)
     )
+    shaped = F.when((F.col("l1") != "") & ~F.col("l1").rlike("[0-9]"), F.concat_ws(" ", F.lit("s"), "l1", shape(F.col("value"))))
+    found = F.array_compact(F.array(of("l", F.col("l2"), F.col("l1")), of("r", F.col("r1"), F.col("r2")), of("b", F.col("l1"), F.col("r1")), shaped))
+    told = cut.select("doc_key", "start", "end", "value", "seed", (~F.col("seed") & harmless(F.col("value"))).alias("harmless"), found.alias("patterns"))
+    return told.where((F.size("patterns") > 0) & (F.col("seed") | F.col("harmless") | (F.length("value") >= LEAST_CHARS)))
 
 
-def scored(graph: DataFrame, rounds: int, least_score: float, least_known: int) -> DataFrame:
-    """Patterns of high score. graph: distinct pattern, value, seed (whether the value is one anywhere)."""
-    known = graph.where("seed").select("value").distinct().withColumn("score", F.lit(1.0))
-    patterns = None
-    for _ in range(rounds):
-        with_score = graph.select("pattern", "value").join(known, "value", "left")
-        patterns = (
-            with_score.groupBy("pattern")
-            .agg(F.avg(F.coalesce("score", F.lit(0.0))).alias("trust"), F.count("score").alias("n_known"), F.count("*").alias("n_values"))
-            .where((F.col("n_known") >= least_known) & (F.col("trust") >= least_score))
+def trusted(graph: DataFrame, values: DataFrame) -> DataFrame:
+    """pattern, trust, n_known (distinct seeds), given the instances' scores."""
+    gain = F.when(F.col("seed"), 1.0).when(F.col("harmless"), 0.0).otherwise(0.5 * F.col("score"))
+    sums = graph.join(values, "value").groupBy("pattern").agg(F.sum(gain).alias("p"), F.sum(F.col("harmless").cast("int")).alias("n"), F.sum(F.col("seed").cast("int")).alias("n_known"))
+    return sums.select("pattern", (F.col("p") / (F.col("p") + F.col("n") + 1)).alias("trust"), "n_known")
+
+
+def scored(graph: DataFrame, *, still: float = STILL, most_rounds: int = MOST_ROUNDS) -> tuple[DataFrame, DataFrame]:
+    """(pattern, trust, n_known) and (value, score). graph: distinct pattern, value, seed, harmless.
+
+    Ends when no score moved by more than ``still``; after most_rounds that is an error.
+    """
+    spark = graph.sparkSession
+    values, path = written_out(graph.groupBy("value").agg(F.max(F.when(F.col("seed"), 1.0).otherwise(0.0)).alias("score")), "instances")
+    for _ in range(most_rounds):
+        patterns = trusted(graph, values)
+        told = graph.join(patterns, "pattern").groupBy("value").agg(
+            F.when(F.max("seed"), 1.0).when(F.max("harmless"), 0.0).otherwise(1 - F.exp(F.sum(F.log1p(-F.col("trust"))))).alias("score")
         )
-        patterns = stored(patterns, "patterns")
-        reached = graph.select("pattern", "value").join(patterns.select("pattern", "trust"), "pattern")
-        told = reached.groupBy("value").agg((1 - F.exp(F.sum(F.log(F.greatest(1 - F.col("trust"), F.lit(1e-9)))))).alias("score"))
-        known = told.unionByName(graph.where("seed").select("value", F.lit(1.0).alias("score"))).groupBy("value").agg(F.max("score").alias("score"))
-        known = stored(known, "instances")
-    return patterns
+        old, before = path, values
+        values, path = written_out(told, "instances")
+        moved = values.withColumnRenamed("score", "now").join(before, "value").agg(F.coalesce(F.max(F.abs(F.col("now") - F.col("score"))), F.lit(0.0))).first()[0]
+        removed(spark, old)
+        if moved <= still:
+            return stored(trusted(graph, values), "patterns"), values
+    raise RuntimeError(f"scores still move after {most_rounds} rounds")
+
 
+def find_personal_data(docs: DataFrame, *, least_score: float = LEAST_SCORE, least_known: int = LEAST_KNOWN, hidden: Column | None = None) -> DataFrame:
+    """One row a document: counts of base kinds, digest of base spans, all spans, number found by context.
 
-def find_personal_data(docs: DataFrame, *, rounds: int = ROUNDS, least_score: float = LEAST_SCORE, least_known: int = LEAST_KNOWN) -> DataFrame:
-    """One row a document: counts of base kinds, digest of base spans, all spans, number found by context."""
+    hidden: seeds (column value, lower case) that the graph must not know, to measure what contexts find again.
+    """
     key = F.struct(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_of()).alias("h")).alias("doc_key")
     rows = stored(with_instances(base_spans(docs.select("doc_id", "text", key), ["doc_key"])), "spans")  # the only pass over the texts
-    seen = stored(occurrences(rows), "contexts")
-    graph = seen.groupBy("pattern", "value").agg(F.max("seed").alias("seed"))
-    patterns = scored(graph, rounds, least_score, least_known)
+    seen = occurrences(rows)
+    if hidden is not None:
+        seen = seen.withColumn("seed", F.col("seed") & ~hidden)
+    seen = stored(seen, "contexts")
+    graph = seen.select(F.explode("patterns").alias("pattern"), "value", "seed", "harmless").groupBy("pattern", "value").agg(F.max("seed").alias("seed"), F.max("harmless").alias("harmless"))
+    seeds = graph.groupBy("value").agg(F.max("seed").alias("seed"), F.max("harmless").alias("harmless"))
+    graph = stored(graph.select("pattern", "value").join(seeds, "value"), "graph")
+    patterns, _ = scored(graph)
+    good = patterns.where((F.col("trust") >= least_score) & (F.col("n_known") >= least_known)).select("pattern")
+    other = seen.where("NOT seed AND NOT harmless").select("doc_key", "start", "end", F.explode("patterns").alias("pattern"))
     found = (
-        seen.where("NOT seed").join(patterns.select("pattern"), "pattern", "left_semi")
-        .select("doc_key", F.struct("start", F.lit(KINDS.index("context")).alias("kind"), "end").alias("s"))
+        other.join(good, "pattern", "left_semi").select("doc_key", F.struct("start", F.lit(KINDS.index("context")).alias("kind"), "end").alias("s"))
         .groupBy("doc_key").agg(F.collect_set("s").alias("more"))
     )
     told = rows.select("doc_key", "base").join(found, "doc_key", "left")

@@ -174,7 +174,7 @@ def luhn(d):
 
 def base_pii(t):
     num = lambda s: re.sub("[^0-9]", "", s)
-    out = [(m.start(), 0, m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)] if "@" in t[:4000] or len(t) < 9000 else []
+    out = [(m.start(), 0, m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)] if re.search(r"[A-Za-z0-9]@", t) else []
     out += [(m.start(), 1, m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(x) <= 255 for x in m[0].split("."))]
     out += [(m.start(), 2, m.end()) for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t) if 14 <= len(num(m[0])) <= 19 and luhn(num(m[0]))]
     return sorted(out + [(m.start(), 3, m.end()) for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", t) if 10 <= len(num(m[0])) <= 15])
@@ -193,9 +193,64 @@ def test_op9(spark, given):
 def test_op9_contexts(spark):
     from roadmatch.llm.pii_bootstrap import find_personal_data
 
-    rows = [(i, f"some text where contact line +1 (555) 010-99{i:02d} ends") for i in range(8)] + [(50, "again contact line 77-A-8812345 ends"), (51, "other words 77-B-1234567 here")]
+    rows = [(i, f"some text where contact line +1 (555) 010-99{i:02d} ends here") for i in range(8)]
+    # Most identifiers of the context are unseen: 8 seeds, 12 others; numbers and other contexts are left alone.
+    rows += [(50 + i, f"again contact line 77-A-88123{i:02d} ends now") for i in range(12)] + [(90, "other words 77-B-1234567 here"), (91, "a contact line 12 ends"), (92, "x" * 500 + "line 77-C-1 y")]
     got = {r.doc_id: r for r in find_personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got[50].spans == "context:19:31" and got[51].n_context == 0 and all(got[i].n_phone == 1 for i in range(8))
+    assert all(got[50 + i].spans == "context:19:31" for i in range(12)) and all(got[i].n_phone == 1 for i in range(8))
+    assert not any(got[i].n_context for i in (90, 91, 92))
+
+
+def test_op9_finds_hidden_seeds_again(spark):
+    """A fifth of the seeds is hidden in texts with and without telling contexts: share found again, and false finds."""
+    import random
+
+    from pyspark.sql import functions as F
+    from roadmatch.llm.pii_bootstrap import find_personal_data
+
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choices("abcdefghij", k=5))
+    leads = ["please call", "reach me at", "sent from", "phone number"]
+    rows = []
+    for i in range(400):
+        lead = rng.choice(leads) if i < 300 else f"{word()} {word()}"
+        rows.append((i, f"{word()} {word()} {lead} +1 (555) {rng.randrange(100, 999)}-{rng.randrange(1000, 9999)} {word()} {word()} chapter {rng.randrange(1, 400)} of {word()} order {word()} X{rng.randrange(10**6)} {word()}"))
+    hidden = F.pmod(F.xxhash64("value"), F.lit(5)) == 0
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = find_personal_data(docs, hidden=hidden).collect()
+    values = spark.createDataFrame([(i, "+1 " + t.split("+1 ")[1][:14]) for i, t in rows], "doc_id long, value string")
+    hid = {r.doc_id for r in values.where(hidden).collect()}
+    told = hid & set(range(300))
+    again = {r.doc_id for r in got if r.n_context}
+    assert len(told) > 40 and len(told & again) >= 0.95 * len(told) and not again - told
+
+
+def test_op9_scores_by_plain_rounds(spark):
+    """The graph's scores against the same rounds in plain Python."""
+    import random
+
+    from roadmatch.llm.pii_bootstrap import scored
+
+    rng = random.Random(6)
+    kind = {f"v{i}": (i % 4 == 0, i % 4 == 1) for i in range(60)}
+    edges = sorted({(f"p{rng.randrange(15)}", f"v{rng.randrange(60)}") for _ in range(200)})
+    df = spark.createDataFrame([(p, v, *kind[v]) for p, v in edges], "pattern string, value string, seed boolean, harmless boolean")
+    patterns, values = scored(df)
+    score = {v: float(kind[v][0]) for _, v in edges}
+
+    def trust():
+        out = {}
+        for p in {p for p, _ in edges}:
+            own = [v for q, v in edges if q == p]
+            gain = sum(1.0 if kind[v][0] else 0.0 if kind[v][1] else 0.5 * score[v] for v in own)
+            out[p] = gain / (gain + sum(kind[v][1] for v in own) + 1)
+        return out
+
+    for _ in range(200):
+        t = trust()
+        score = {v: 1.0 if kind[v][0] else 0.0 if kind[v][1] else 1 - math.prod(1 - t[p] for p, w in edges if w == v) for v in score}
+    assert {r.value: r.score for r in values.collect()} == pytest.approx(score, abs=5e-3)
+    assert {r.pattern: r.trust for r in patterns.collect()} == pytest.approx(trust(), abs=5e-3)
 
 
 def test_op10(spark, given):
