@@ -29,13 +29,18 @@ def measured(docs: DataFrame, *more: Column) -> DataFrame:
     return norm.select("doc_id", F.length("t").alias("n"), F.xxhash64(F.substring("t", 1, PREFIX_CHARS)).alias("p"), *more)
 
 
+def bounded(small: DataFrame) -> DataFrame:
+    """Marked for broadcast up to MOST_OPEN rows of 12 bytes; beyond, the join is left to the plan."""
+    return F.broadcast(small) if small.limit(MOST_OPEN + 1).count() <= MOST_OPEN else small
+
+
 def still_open(rows: DataFrame) -> DataFrame:
     """Distinct (n, p) that hold two rows or more. Prefixes are counted only where the length alone leaves the rows open.
 
     Lengths are counted by length, prefixes by (length, prefix): a large group is
     one row of each task before the shuffle.
     """
-    lengths = rows.groupBy("n").agg(F.count("*").alias("rows")).where("rows > 1").select("n")
+    lengths = bounded(rows.groupBy("n").agg(F.count("*").alias("rows")).where("rows > 1").select("n"))
     return rows.join(lengths, "n", "left_semi").groupBy("n", "p").agg(F.count("*").alias("rows")).where("rows > 1").select("n", "p")
 
 
@@ -57,7 +62,7 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     the rows that length and prefix leave open are grouped by it.
     """
     rows = stored(measured(docs, full_hash(F.col("t"))), "hashes")
-    groups = stored(groups_of(rows.join(still_open(rows), ["n", "p"], "left_semi")), "copies")
+    groups = stored(groups_of(rows.join(bounded(still_open(rows)), ["n", "p"], "left_semi")), "copies")
     told = join_hot(rows.select("doc_id", "text_sha256"), groups, ["text_sha256"], "group_size")
     single, first = F.col("group_size").isNull(), F.col("doc_id").eqNullSafe(F.col("keep_id"))
     told = told.select(
@@ -85,7 +90,7 @@ def without_copies(docs: DataFrame) -> DataFrame:
     texts = docs.select("doc_id", raw.alias("raw"), normalised().alias("t"))
     texts = texts.select("*", F.length("t").alias("n"), F.xxhash64(F.substring("t", 1, PREFIX_CHARS)).alias("p"))
     left = still_open(rows)
-    survivors = texts.join(F.broadcast(left) if left.limit(MOST_OPEN + 1).count() <= MOST_OPEN else left, ["n", "p"], "left_semi")
+    survivors = texts.join(bounded(left), ["n", "p"], "left_semi")
     hashed = stored(survivors.select("doc_id", "raw", full_hash(F.col("t"))), "hashes")
     groups = stored(groups_of(hashed), "copies")
     told = join_hot(hashed, groups, ["text_sha256"], "group_size").where("group_size IS NOT NULL")
