@@ -168,6 +168,8 @@ MOST_COMMON = 131_072
 FEW = 16
 MARKS = 1 << 23
 MOST_MARKS = 1 << 20
+#: Bytes of the sketches that members of large buckets carry.
+SHORT = 64
 
 
 def shingle_set(text: str, shingle: int) -> np.ndarray:
@@ -282,8 +284,32 @@ def first_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, similarity:
     )
 
 
-def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.ndarray, similarity: Fraction, step: int = 1024) -> Iterator[pa.RecordBatch]:
-    """All candidates of large buckets that are not in one component yet; members are sorted by size."""
+def folded(sketch: bytes, most: int = SHORT) -> bytes:
+    """The sketch folded to at most ``most`` bytes and laid out over that many: cells apart never grow by it."""
+    while len(sketch) > most:
+        half = len(sketch) // 2
+        sketch = (int.from_bytes(sketch[:half], "little") ^ int.from_bytes(sketch[half:], "little")).to_bytes(half, "little")
+    return sketch.ljust(most, b"\0")
+
+
+def cells_of(sketches: np.ndarray, sizes: np.ndarray, cells: np.ndarray) -> np.ndarray:
+    """Folded sketches (rows of 64-bit words) of ``sizes`` bytes each, folded on to ``cells`` bytes where these are fewer."""
+    out = sketches.copy()
+    have = sizes.copy()
+    while (big := have > cells).any():
+        for size in np.unique(have[big]).tolist():
+            at, half = big & (have == size), size // 16  # in words
+            out[at, :half] ^= out[at, half : 2 * half]
+            out[at, half:] = 0
+        have[big] //= 2
+    return out
+
+
+def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.ndarray, sketch: np.ndarray, bytes_: np.ndarray, similarity: Fraction, step: int = 512) -> Iterator[pa.RecordBatch]:
+    """All candidates of large buckets that are not in one component yet and whose short sketches fit; members are sorted by size.
+
+    sketch: rows of 64-bit words, bytes_: how many bytes of them are a member's cells.
+    """
     starts = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
     p, q = similarity.numerator, similarity.denominator
     for s, e in zip(starts.tolist(), [*starts[1:].tolist(), len(token)], strict=True):
@@ -298,6 +324,12 @@ def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.n
                 x, y = np.nonzero(root[i:hi, None] != root[None, j:to])
                 x, y = x + i, y + j
                 fit = (x < y) & may_be_alike(at[x], at[y], similarity)
+                x, y = x[fit], y[fit]
+                if not len(x):
+                    continue
+                cells = np.minimum(bytes_[x], bytes_[y])
+                differ = np.bitwise_count(cells_of(sketch[x], bytes_[x], cells) ^ cells_of(sketch[y], bytes_[y], cells)).sum(axis=1, dtype=np.int64)
+                fit = (p + q) * differ <= (q - p) * ((at[x] >> 32) + (at[y] >> 32))
                 if fit.any():
                     yield pa.RecordBatch.from_arrays([pa.array(c) for c in ordered_pairs(key[x[fit]], key[y[fit]])], schema=EDGES)
 
@@ -336,6 +368,16 @@ def whole_sets(given: DataFrame, keys: DataFrame, single: bool, shingle: int) ->
     return stored(sets if single else sets.dropDuplicates(["key"]), "sets")
 
 
+def short_of(sketches: DataFrame) -> DataFrame:
+    """key, sketch of at most SHORT bytes."""
+
+    def work(batch: pa.RecordBatch):
+        own = pa.array([folded(v.as_py(), min(SHORT, len(v.as_py()))) for v in column(batch, "sketch")], pa.binary())
+        yield pa.RecordBatch.from_arrays([column(batch, "key"), own], names=["key", "sketch"])
+
+    return sketches.select("key", "sketch").mapInArrow(by_batch(work), "key long, sketch binary")
+
+
 def plausible(pairs: DataFrame, sketches: DataFrame, similarity: Fraction) -> DataFrame:
     """The pairs a, b whose sketches do not rule them out."""
 
@@ -424,9 +466,18 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         yield from sketches
 
     def further(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for cols in whole_buckets(batches, ("token", "at", "key", "root")):
-            if len(cols[0]):
-                yield from further_pairs(*cols, t)
+        words = tuple(f"w{i}" for i in range(SHORT // 8))
+        for token, at, key, root, size, *cells in whole_buckets(split(batches, words), ("token", "at", "key", "root", "size", *words)):
+            if len(token):
+                yield from further_pairs(token, at, key, root, np.stack(cells, axis=1).view(np.uint64), size, t)
+
+    def split(batches: Iterator[pa.RecordBatch], words: tuple[str, ...]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            own = [v.as_py() for v in column(batch, "sketch")]
+            cells = np.frombuffer(b"".join(map(folded, own)), np.int64).reshape(-1, len(words))
+            size = np.minimum([len(v) for v in own], SHORT).astype(np.int64)
+            cols = [column(batch, c) for c in ("token", "at", "key", "root")]
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(size), *(pa.array(np.ascontiguousarray(cells[:, i])) for i in range(len(words)))], names=["token", "at", "key", "root", "size", *words])
 
     dealt = given.mapInArrow(deal, "token long, at long, key long, sketch binary").repartition("token").sortWithinPartitions("token", "at", "key")
     found = stored(dealt.mapInArrow(first, "token long, x long, y long, sketch binary"), "found")
@@ -444,6 +495,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
     labels = stored(components(edges), "labels")
     if large.limit(1).count():
         told = large.join(labels, F.col("key") == F.col("node"), "left").select("token", "at", "key", F.coalesce("root", "key").alias("root"))
+        told = told.join(short_of(sketches), "key").select("token", "at", "key", "root", "sketch")
         more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(further, "a long, b long").distinct()
         edges = edges.union(alike_of(stored(more.join(pairs, ["a", "b"], "left_anti"), "more")))
         labels = components(edges)

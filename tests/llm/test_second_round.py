@@ -76,6 +76,24 @@ def test_sketches_rule_out_no_alike_pair():
     assert ruled_out > 200
 
 
+def test_short_sketches_of_large_buckets_rule_out_no_alike_pair():
+    rng = np.random.default_rng(5)
+    t, base = Fraction(4, 5), np.unique(rng.integers(0, 1 << 63, 900).astype(np.uint64))
+    sets = []
+    for i in range(80):
+        n = int(rng.integers(30, 900))
+        sets.append(np.unique(np.r_[base[:n], rng.integers(0, 1 << 63, int(rng.integers(0, n // 3 + 1))).astype(np.uint64)]))
+    sets.sort(key=len)
+    raw = [simhash_dedup.parities(s) for s in sets]
+    short = np.frombuffer(b"".join(map(simhash_dedup.folded, raw)), np.uint64).reshape(len(sets), -1)
+    size = np.minimum([len(r) for r in raw], simhash_dedup.SHORT)
+    n = len(sets)
+    at, key = np.array([len(s) for s in sets], np.int64) << 32, np.arange(n)
+    got = {tuple(p) for b in simhash_dedup.further_pairs(np.zeros(n, np.int64), at, key, key, short, size, t, step=16) for p in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)}
+    want = {(i, j) for i, j in itertools.combinations(range(n), 2) if simhash_dedup.alike(sets[i], sets[j], t)}
+    assert want and want <= got and len(got) < n * (n - 1) // 4
+
+
 def test_near_duplicates_of_the_given_documents(spark):
     """All pairs of the table by brute force: none is lost, none is made up."""
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
