@@ -25,9 +25,8 @@ class MatchConfig:
     distance: str = "curve"  # or "point", "frechet"
     on_empty: str = "skip_point"  # or "nearest", "split_trip"
     unit_m: float = 1.0  # metres of one unit of distance in the cost
-    graph: str = "selected"  # or "all": where gaps are searched
-    kernel: str = "arrow"  # or "relational", "catalyst"
-    max_pops: int = 20_000
+    graph: str = "selected"  # or "all": where gaps are searched first
+    heuristic: str = "zero"  # or "euclid_lb": the bound by which the search of gaps is led
     broadcast_rows: int = 2_000_000  # above this, weights are joined instead of broadcast
 
     def with_(self, **changes) -> MatchConfig:

@@ -49,13 +49,6 @@ def union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
-def bench_paths(spark: SparkSession, sf_dir: str, method: str) -> DataFrame:
-    """Paths of the benchmark trips by a single-trip matcher."""
-    c = City(spark, sf_dir)
-    f = c.of_bench(c.fixes)
-    return baselines.hmm_match(f, c.edges) if method == "hmm" else baselines.nearest_match(f, c.edges)
-
-
 def w1_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Curves p(eps) of joint matching, each trip alone, hidden-Markov and nearest roads."""
     c = City(spark, sf_dir)
@@ -64,7 +57,7 @@ def w1_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return union([c.curve(m.paths, "joint"), c.curve(c.alone(m, CFG), "alone"), c.curve(baselines.hmm_match(f, c.edges), "hmm"), c.curve(baselines.nearest_match(f, c.edges), "nearest")])
 
 
-def w2_order(spark: SparkSession, sf_dir: str, ks=(400.0, 600.0, 800.0)) -> DataFrame:
+def w2_order(spark: SparkSession, sf_dir: str, ks=(400.0, 600.0, 800.0, 1000.0)) -> DataFrame:
     """Accuracy, number of pieces and candidates by the length of pieces."""
     c, out = City(spark, sf_dir), []
     for k in ks:
@@ -144,7 +137,7 @@ def w7_event_trips(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w8_toy(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The crossing: pieces used after each of three rounds, and the edges that the paths use."""
-    v, e, f = fx.toy_vertices(spark, sf_dir), fx.toy_edges(spark, sf_dir), fx.toy_fixes(spark, sf_dir)
+    v, e, f = fx.toy_vertices(spark, sf_dir), fx.toy_edges(spark, sf_dir), fx.toy_fixes(spark, sf_dir).where("trip_id < 100")  # the published toy has 100 trips
     m = match_collection(v, e, f, CFG.with_(k_m=450.0, max_iter=3))
     edges = m.paths.select("edge_id").distinct().count()
     return spark.createDataFrame([(t[0], t[1], t[3], edges) for t in m.fit.trace], "round int, used long, mean_delta double, path_edges long")

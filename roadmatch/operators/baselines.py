@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from roadmatch import schema
+from roadmatch.config import MatchConfig
 from roadmatch.operators.candidates import measured
 from roadmatch.operators.stitching import MOST_SHARED, PATHS, Roads, snap, trace_trip
 
@@ -77,11 +78,35 @@ def hmm_sigma(fixes: DataFrame, edges: DataFrame, radius: float = 200.0) -> floa
     return max(1.0, 1.4826 * (row.m or 0.0))
 
 
+def hmm_beta(fixes: DataFrame, edges: DataFrame, shared, radius: float = 200.0) -> float:
+    """Median of the difference between route and straight line from each nearest snap to the next, over ln 2; one metre at least."""
+    best = nearest_edges(fixes, edges, radius)
+    trips = best.groupBy("trip_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y", "edge_id"))).alias("pts"))
+
+    def gaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        roads, shapes = Roads([r[:4] for r in shared.value]), {r[0]: r[4] for r in shared.value}
+        for batch in batches:
+            out = []
+            for pts in batch.column(0).to_pylist():
+                at = [snap(p["x"], p["y"], [p["edge_id"]], shapes) for p in pts]
+                for (p, (e1, o1)), (q, (e2, o2)) in zip(zip(pts, at, strict=True), list(zip(pts, at, strict=True))[1:], strict=False):
+                    g = math.hypot(q["x"] - p["x"], q["y"] - p["y"])
+                    if e1 == e2 and o2 >= o1:
+                        out.append(abs(o2 - o1 - g))
+                    elif (way := roads.path(roads.of[e1][1], roads.of[e2][0], most=max(4 * g, g + 2000))) is not None:
+                        out.append(abs(roads.of[e1][2] - o1 + way[0] + o2 - g))
+            yield pa.RecordBatch.from_arrays([pa.array(out, pa.float64())], names=["gap"])
+
+    row = trips.select("pts").mapInArrow(gaps, "gap double").agg(F.percentile("gap", 0.5).alias("m")).first()
+    return max(1.0, (row.m or 0.0) / math.log(2))
+
+
 def hmm_match(fixes: DataFrame, edges: DataFrame, sigma_m: float | None = None, beta: float | None = None, radius_m: float = 200.0) -> DataFrame:
     """Hidden-Markov matcher: states are projections on near edges, Gaussian emission, exponential transition
     on the difference of route and straight length. A fix that no state of the one before reaches begins anew."""
     sigma = sigma_m or hmm_sigma(fixes, edges, radius_m)
-    beta = beta or max(1.0, sigma / math.log(2))
+    shared = _shared(edges)
+    beta = beta or hmm_beta(fixes, edges, shared, radius_m)
     near = near_edges(fixes, edges, radius_m)
     each = near.groupBy("trip_id", "seq").agg(F.first("x").alias("x"), F.first("y").alias("y"), F.sort_array(F.collect_list("edge_id")).alias("edge_ids"))
     trips = each.groupBy("trip_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y", "edge_ids"))).alias("pts"))
@@ -89,7 +114,7 @@ def hmm_match(fixes: DataFrame, edges: DataFrame, sigma_m: float | None = None,
     def choose(pts, roads: Roads, shapes):
         return hmm_chain(pts, roads, shapes, sigma, beta)
 
-    return _paths(trips, _shared(edges), choose)
+    return _paths(trips, shared, choose)
 
 
 def hmm_chain(pts: list[dict], roads: Roads, shapes: dict, sigma: float, beta: float) -> list[tuple[int, float]]:
@@ -154,10 +179,38 @@ def along(pts: list[tuple[float, float]], off: float) -> tuple[float, float]:
     return pts[-1]
 
 
+def od_groups(fixes: DataFrame, cell_m: float = 400.0) -> DataFrame:
+    """trip_id, group_id: trips that begin in one cell and end in one cell."""
+    ends = fixes.groupBy("trip_id").agg(F.min_by(F.struct("x", "y"), "seq").alias("o"), F.max_by(F.struct("x", "y"), "seq").alias("d"))
+    cell = lambda c: F.floor(F.col(c) / cell_m).cast("string")
+    return ends.select("trip_id", F.concat(cell("o.x"), F.lit(":"), cell("o.y"), F.lit(">"), cell("d.x"), F.lit(":"), cell("d.y")).alias("group_id"))
+
+
 def pooled(fixes: DataFrame, groups: DataFrame) -> DataFrame:
-    """Fixes of trips of one group as one trip, in order of seq: the idea that all share one path. groups: trip_id, group_id."""
+    """Fixes of trips of one group as one trip: the idea that all share one path. groups: trip_id, group_id.
+
+    trip_id is the group's smallest one. Fixes are ordered by how far along their
+    own trip they are, then by trip.
+    """
     from pyspark.sql import Window
 
-    own = fixes.join(groups, "trip_id")
-    seq = F.row_number().over(Window.partitionBy("group_id").orderBy("seq", "trip_id")) - 1
-    return own.select(F.col("group_id").alias("trip_id"), seq.cast("int").alias("seq"), "ts", "x", "y")
+    last = fixes.groupBy("trip_id").agg(F.max("seq").alias("last"))
+    lead = groups.groupBy("group_id").agg(F.min("trip_id").alias("lead"))
+    own = fixes.join(last, "trip_id").join(groups, "trip_id").join(lead, "group_id")
+    seq = F.row_number().over(Window.partitionBy("lead").orderBy(F.col("seq") / F.greatest("last", F.lit(1)), "trip_id", "seq")) - 1
+    return own.select(F.col("lead").alias("trip_id"), seq.cast("int").alias("seq"), "ts", "x", "y")
+
+
+def pooled_match(fixes: DataFrame, vertices: DataFrame, edges: DataFrame, segments: DataFrame, cfg: MatchConfig, cell_m: float = 400.0) -> DataFrame:
+    """Each group's fixes are solved as one chain; all its trips get that path."""
+    from roadmatch.operators import select, stitching
+    from roadmatch.operators.candidates import build
+    from roadmatch.plans.lineage import settled
+
+    groups = settled(od_groups(fixes, cell_m), "groups")
+    track = settled(pooled(fixes, groups), "pooled")
+    fit = select.fit(build(track, segments, vertices, cfg, detail=True), segments.count(), cfg.with_(max_iter=1))
+    paths = stitching.stitch(fit.assignment, track, segments, edges, cfg)
+    lead = groups.groupBy("group_id").agg(F.min("trip_id").alias("lead"))
+    members = groups.join(lead, "group_id").select("lead", F.col("trip_id").alias("member"))
+    return paths.withColumnRenamed("trip_id", "lead").join(members, "lead").select(F.col("member").alias("trip_id"), "pos", "edge_id", "from_m", "to_m", "bridge")

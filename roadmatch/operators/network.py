@@ -43,9 +43,9 @@ def weak_components(vertices: DataFrame, edges: DataFrame, most_rounds: int = 20
         label = settled(spread.join(up, "component").select("vertex_id", F.least("component", "upper").alias("component")), "labels")
         now = label.agg(F.sum("component")).first()[0]
         if now == before:
-            break
+            return label
         before = now
-    return label
+    raise RuntimeError(f"components still change after {most_rounds} rounds")
 
 
 def adjacency(edges: DataFrame, turn_on_shape: bool = False) -> DataFrame:

@@ -95,12 +95,11 @@ class SegmentGraph:
         (x1, y1), (x2, y2) = self.place[self.pieces[a][0][-1]], self.place[self.pieces[b][0][-1]]
         return ((x1 - x2) ** 2 + (y1 - y2) ** 2) ** 0.5 / (2 * self.k_m)
 
-    def chain(self, a: str, b: str, most_pops: int) -> tuple[float, list[str]] | None:
+    def chain(self, a: str, b: str) -> tuple[float, list[str]] | None:
         """Cheapest chain from a to b: cost, pieces with both ends. Ties: fewer hops, then smaller ids."""
         heap = [(self.bound(a, b), 0, [a], 0.0)]
         closed: dict[str, float] = {}
-        pops = 0
-        while heap and pops < most_pops:
+        while heap:
             _, hops, way, cost = heapq.heappop(heap)
             at = way[-1]
             if at == b:
@@ -108,7 +107,6 @@ class SegmentGraph:
             if at in closed and closed[at] <= cost:
                 continue
             closed[at] = cost
-            pops += 1
             for nxt, step in self.followers(at):
                 if nxt not in closed or closed[nxt] > cost + step:
                     heapq.heappush(heap, (round(cost + step + self.bound(nxt, b), 9), hops + 1, [*way, nxt], cost + step))
@@ -129,11 +127,14 @@ def _roads(edges: DataFrame) -> list[tuple[int, int, int, float]]:
     return sorted((r.edge_id, r.src, r.dst, r.length_m) for r in edges.select("edge_id", "src", "dst", "length_m").collect())
 
 
-def fill_gaps(gaps: DataFrame, segments: DataFrame, edges: DataFrame, cfg: MatchConfig, heuristic: str = "zero") -> DataFrame:
-    """seg_a, seg_b, chain (pieces in between), bridge (edges, where no chain exists), cost."""
+def fill_gaps(gaps: DataFrame, segments: DataFrame, edges: DataFrame, cfg: MatchConfig) -> DataFrame:
+    """seg_a, seg_b, chain (pieces in between), bridge (edges, where no chain exists), cost (null where no chain exists).
+
+    A search ends only when it has found the chain or there is none.
+    """
     spark = gaps.sparkSession
     place = None
-    if heuristic == "euclid_lb" and cfg.boundary == "maximal":
+    if cfg.heuristic == "euclid_lb" and cfg.boundary == "maximal":
         place = {r.edge_id: (r.p.x, r.p.y) for r in edges.select("edge_id", F.element_at("shape", -1).alias("p")).collect()}
     graph = spark.sparkContext.broadcast((_pieces(segments), place, cfg.k_m, _roads(edges)))
 
@@ -143,7 +144,7 @@ def fill_gaps(gaps: DataFrame, segments: DataFrame, edges: DataFrame, cfg: Match
         for batch in batches:
             out = []
             for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                got = own.chain(a, b, cfg.max_pops)
+                got = own.chain(a, b)
                 if got:
                     out.append({"seg_a": a, "seg_b": b, "chain": got[1][1:-1], "bridge": [], "cost": got[0]})
                 else:
@@ -239,6 +240,10 @@ def stitch(assignment: DataFrame, fixes: DataFrame, segments: DataFrame, edges:
     used = settled(segments.join(assignment.select("seg_id").distinct(), "seg_id", "left_semi"), "used")
     graph = used if cfg.graph == "selected" else segments
     found = settled(fill_gaps(gap_pairs(assignment, pairs(used)), graph, edges, cfg), "gaps")
+    left = found.where("cost IS NULL").select("seg_a", "seg_b")
+    if graph is used and not left.isEmpty():  # no chain of selected pieces: all pieces, and a bridge only where these have none
+        graph = segments
+        found = settled(found.where("cost IS NOT NULL").unionByName(fill_gaps(left, segments, edges, cfg)), "gaps")
     steps = neighbours(assignment).join(found, ["seg_a", "seg_b"]).select("trip_id", F.explode("chain").alias("seg_id"))
     extra = steps.join(graph.select("seg_id", "edge_ids"), "seg_id").select("trip_id", F.explode("edge_ids").alias("edge_id"))
     bridges = neighbours(assignment).join(found, ["seg_a", "seg_b"]).select("trip_id", F.explode("bridge").alias("edge_id"))

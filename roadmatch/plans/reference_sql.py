@@ -66,7 +66,7 @@ def at(step: str) -> str:
 TRIPS = routes("SELECT o_orderkey AS trip_id, o_custkey % ((SELECT w FROM n) * (SELECT w FROM n)) AS s, o_orderkey % 10 = 9 AS minor, o_orderdate FROM orders")
 
 
-def fixes(least: int = 4, most: int = 8) -> str:
+def fixes(least: int = 1, most: int = 1 << 30) -> str:
     return f"""
 {WIDTH}, {CITY}, {ITEMS}, {TRIPS},
 f0 AS (SELECT rt.trip_id, li.seq, li.l_quantity / 51 AS part, (((13 * l_partkey + l_suppkey) % 41) + 41) % 41 - 20 AS dx, (((29 * l_suppkey + l_partkey) % 41) + 41) % 41 - 20 AS dy,
@@ -76,7 +76,7 @@ fx AS MATERIALIZED (SELECT trip_id, CAST(seq AS INTEGER) AS seq, sec, a.x + part
 
 TRUTH = f"""
 {WIDTH}, {TRIPS},
-sz AS (SELECT l_orderkey, count(*) AS nf FROM lineitem GROUP BY 1 HAVING count(*) BETWEEN 4 AND 8),
+sz AS (SELECT l_orderkey, count(*) AS nf FROM lineitem GROUP BY 1),
 t0 AS (SELECT rt.*, unnest(generate_series(0, 2 * nf - 1)) AS step FROM rt JOIN sz ON sz.l_orderkey = rt.trip_id),
 t1 AS (SELECT trip_id, step, w, {at("step")} AS vertex_id FROM t0),
 t2 AS (SELECT *, lag(vertex_id) OVER (PARTITION BY trip_id ORDER BY step) AS before FROM t1),
@@ -84,7 +84,7 @@ truth AS (SELECT trip_id, CAST(step AS INTEGER) AS step, vertex_id, 4 * before +
 
 TOY_FIXES = """
 mv AS (SELECT * FROM (VALUES (0, 1), (1, 5), (2, -1), (3, -5)) m(side, go)),
-o AS (SELECT o_orderkey AS t, o_custkey AS c, a.go AS i, b.go AS u FROM orders JOIN mv a ON a.side = o_orderkey % 4 JOIN mv b ON b.side = (o_orderkey + 1 + o_custkey % 3) % 4 WHERE o_orderkey < 100),
+o AS (SELECT o_orderkey AS t, o_custkey AS c, a.go AS i, b.go AS u FROM orders JOIN mv a ON a.side = o_orderkey % 4 JOIN mv b ON b.side = (o_orderkey + 1 + o_custkey % 3) % 4),
 ov AS (SELECT t, c, unnest([0, 1, 2, 3, 4]) AS seq, unnest([12 + 2 * i, 12 + i, 12, 12 + u, 12 + 2 * u]) AS vid FROM o),
 fx AS MATERIALIZED (SELECT t AS trip_id, CAST(seq AS INTEGER) AS seq, x + (31 * t + 7 * c + 17 * seq) % 121 - 60 AS x, y + (13 * t + 29 * c + 41 * seq) % 121 - 60 AS y FROM ov JOIN v ON v.vertex_id = vid)
 """

@@ -276,7 +276,7 @@ def m_stitch_scores(spark, d):
 
 @query(TOYSQL + "SELECT CASE WHEN a.seg_id = b.seg_id THEN 'same' WHEN p.seg_a IS NOT NULL THEN 'consistent' WHEN list_has_any(a.edge_ids, b.edge_ids) THEN 'overlapping' ELSE 'apart' END AS relation, count(*) AS n FROM seg a CROSS JOIN seg b LEFT JOIN prt p ON p.seg_a = a.seg_id AND p.seg_b = b.seg_id GROUP BY 1")
 def m_consistency(spark, d):
-    """How each ordered pair of the toy's pieces relates (188 pieces)."""
+    """How each ordered pair of the toy's pieces relates (a map of 25 crossings)."""
     s = toy(spark, d)[3].select("edge_ids")
     both = s.withColumnRenamed("edge_ids", "a").join(s.withColumnRenamed("edge_ids", "b"))
     return both.groupBy(stitch.relation(F.col("a"), F.col("b")).alias("relation")).agg(F.count("*").alias("n"))
@@ -323,7 +323,7 @@ def m_dp_catalyst_kernel(spark, d):
 
 def toy_fit(spark, d, rounds, **changes):
     _, _, _, s, c = toy(spark, d)
-    return select.fit(c, 188, TOY.with_(max_iter=rounds, y_tol=-1.0, **changes)), s, c
+    return select.fit(c, s.count(), TOY.with_(max_iter=rounds, y_tol=-1.0, **changes)), s, c
 
 
 @query(ROUNDS(1) + "SELECT seg_id, n FROM n1")
@@ -353,10 +353,10 @@ def m_used_by_iteration(spark, d):
     return spark.createDataFrame([(t[0], t[1]) for t in fit.trace], "round int, used long")
 
 
-@query(ROUNDS(2) + "SELECT round(sum(abs(1 / (coalesce(n1.n, 0) + 0.0001) - 1 / (coalesce(n2.n, 0) + 0.0001))) / 188, 6) AS mean_delta FROM n1 FULL JOIN n2 USING (seg_id)")
+@query(ROUNDS(2) + "SELECT round(sum(abs(1 / (coalesce(n1.n, 0) + 0.0001) - 1 / (coalesce(n2.n, 0) + 0.0001))) / (SELECT count(*) FROM seg), 6) AS mean_delta FROM n1 FULL JOIN n2 USING (seg_id)")
 def m_mean_delta(spark, d):
-    one, two = toy_fit(spark, d, 1)[0].weights, toy_fit(spark, d, 2)[0].weights
-    return select.mean_delta(one, two, 188, TOY).select(F.round("mean_delta", 6).alias("mean_delta"))
+    one, two = toy_fit(spark, d, 1)[0], toy_fit(spark, d, 2)[0]
+    return select.mean_delta(one.weights, two.weights, one.n_segments, TOY).select(F.round("mean_delta", 6).alias("mean_delta"))
 
 
 @query(ROUNDS(1) + "SELECT n, round(ln(n + 0.0001), 8) AS log_term, round((1 / (n + 0.0001)) * (n + 0.0001) - ln(1 / (n + 0.0001)) - 1, 8) AS bound FROM (SELECT DISTINCT n FROM n1)")
@@ -381,7 +381,8 @@ def m_stitch_term(spark, d):
 
 @query(ROUNDS(2) + "SELECT round(sum(ln(coalesce(n, 0) + 0.0001)), 4) AS regularity_term FROM seg LEFT JOIN n2 USING (seg_id)")
 def m_regularity_term(spark, d):
-    return objective.regularity_term(toy_fit(spark, d, 2)[0].assignment, 188, TOY).select(*r4("regularity_term"))
+    fit = toy_fit(spark, d, 2)[0]
+    return objective.regularity_term(fit.assignment, fit.n_segments, TOY).select(*r4("regularity_term"))
 
 
 @query(ROUNDS(1) + "SELECT CAST(sum(n) AS BIGINT) AS uses, (SELECT count(*) FROM a1) AS choices FROM n1")
@@ -393,13 +394,13 @@ JOINT = """, f AS (SELECT (SELECT sum(d_curve) FROM a2 JOIN cand USING (trip_id,
   (SELECT sum(ln(coalesce(n, 0) + 0.0001)) FROM seg LEFT JOIN n2 USING (seg_id)) AS r) """
 
 
-@query(ROUNDS(2) + JOINT + "SELECT round(m + 10 * s + 0.5 * r, 3) AS total, round(m + 10 * s + 0.5 * r + 0.5 * 188, 3) AS split_total FROM f")
+@query(ROUNDS(2) + JOINT + "SELECT round(m + 10 * s + 0.5 * r, 3) AS total, round(m + 10 * s + 0.5 * r + 0.5 * (SELECT count(*) FROM seg), 3) AS split_total FROM f")
 def m_joint_objective(spark, d):
     """The objective, and its form with explicit weights: mu more for each piece."""
     fit, s, c = toy_fit(spark, d, 2)
     p = stitch.pairs(s)
-    one = objective.joint(fit.assignment, c, p, 188, TOY).select(F.round("total", 3).alias("total"))
-    return one.crossJoin(objective.split(fit.assignment, c, p, fit.weights, 188, TOY).select(F.round("split_total", 3).alias("split_total")))
+    one = objective.joint(fit.assignment, c, p, fit.n_segments, TOY).select(F.round("total", 3).alias("total"))
+    return one.crossJoin(objective.split(fit.assignment, c, p, fit.weights, fit.n_segments, TOY).select(F.round("split_total", 3).alias("split_total")))
 
 
 @query(ROUNDS(3) + "SELECT row_number() OVER (ORDER BY n DESC, seg_id) AS rank, seg_id, n FROM n3")
@@ -434,20 +435,46 @@ def b_hmm_emission(spark, d):
 
 @query()
 def b_hmm_path(spark, d):
-    return experiments.bench_paths(spark, d, "hmm")
+    return baselines.hmm_match(fx.order_fixes(spark, d), fx.city_edges(spark, d))
 
 
 @query()
 def b_nearest_path(spark, d):
-    return experiments.bench_paths(spark, d, "nearest")
+    return baselines.nearest_match(fx.order_fixes(spark, d), fx.city_edges(spark, d))
 
 
-@query(FIX + "SELECT trip_id % 7 AS group_id, count(*) AS fixes FROM fx GROUP BY 1")
+OD = """, od AS (SELECT trip_id, CAST(floor(arg_min(x, seq) / 400) AS BIGINT) AS ox, CAST(floor(arg_min(y, seq) / 400) AS BIGINT) AS oy, CAST(floor(arg_max(x, seq) / 400) AS BIGINT) AS dx, CAST(floor(arg_max(y, seq) / 400) AS BIGINT) AS dy, count(*) AS n FROM fx GROUP BY 1)"""
+
+
+@query(FIX + OD + "SELECT ox || ':' || oy || '>' || dx || ':' || dy AS group_id, count(*) AS trips, CAST(sum(n) AS BIGINT) AS fixes FROM od GROUP BY 1")
 def b_pooled_fixes(spark, d):
-    """Trips of a group as one track."""
+    """Trips between the same two cells as one track."""
     f = fx.order_fixes(spark, d)
-    groups = f.select("trip_id").distinct().select("trip_id", (F.col("trip_id") % 7).alias("group_id"))
-    return baselines.pooled(f, groups).groupBy(F.col("trip_id").alias("group_id")).agg(F.count("*").alias("fixes"))
+    joined = f.join(baselines.od_groups(f), "trip_id")
+    return joined.groupBy("group_id").agg(F.count_distinct("trip_id").alias("trips"), F.count("*").alias("fixes"))
+
+
+@query()
+def b_pooled_path(spark, d):
+    """One path for all trips between the same two cells."""
+    v, e, s = city(spark, d)
+    return baselines.pooled_match(fx.order_fixes(spark, d), v, e, s, CFG)
+
+
+@query("SELECT count(DISTINCT l_orderkey) AS trips, true AS near FROM lineitem")
+def op_distinct_trips_approx(spark, d):
+    """Distinct trips, and whether the approximate count is within its stated error (5 %, three times)."""
+    own = table(spark, d, "lineitem").agg(F.count_distinct("l_orderkey").alias("trips"), F.approx_count_distinct("l_orderkey", 0.05).alias("about"))
+    return own.select("trips", (F.abs(F.col("about") - F.col("trips")) <= 0.15 * F.col("trips")).alias("near"))
+
+
+@query(NET + """, p AS (SELECT count(*) FILTER (WHERE road_class = 'arterial') AS arterial, count(*) FILTER (WHERE road_class = 'local') AS local, src // w AS line FROM e, n GROUP BY 3)
+  SELECT line, 'arterial' AS road_class, arterial AS edges FROM p UNION ALL SELECT line, 'local', local FROM p""")
+def op_unpivot(spark, d):
+    """Edges of each line of crossings by road class, wide and long again."""
+    e = fx.city_edges(spark, d).withColumn("line", F.floor(F.col("src") / fx.grid_width(spark, d)).cast("long"))
+    wide = e.groupBy("line").pivot("road_class", ["arterial", "local"]).agg(F.count(F.lit(1))).na.fill(0)
+    return wide.unpivot("line", ["arterial", "local"], "road_class", "edges")
 
 
 # ---- whole runs and experiments (rows only: SQL would be the same code twice)
@@ -633,7 +660,7 @@ def m_gap_fill(spark, d):
     from roadmatch.operators.stitching import fill_gaps, gap_pairs
 
     fit, s, _ = toy_fit(spark, d, 1)
-    return fill_gaps(gap_pairs(fit.assignment, stitch.pairs(s)), s, fx.toy_edges(spark, d), TOY, "euclid_lb")
+    return fill_gaps(gap_pairs(fit.assignment, stitch.pairs(s)), s, fx.toy_edges(spark, d), TOY.with_(heuristic="euclid_lb"))
 
 
 @query("SELECT CAST(dayofweek(o_orderdate) + 1 AS INTEGER) AS weekday, count(*) AS fixes FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY 1")

@@ -111,7 +111,7 @@ def _placed(rows: DataFrame, v: DataFrame, w: int) -> DataFrame:
     )
 
 
-def order_fixes(spark: SparkSession, sf_dir: str, least: int = 4, most: int = 8, noise: int = 1) -> DataFrame:
+def order_fixes(spark: SparkSession, sf_dir: str, least: int = 1, most: int = 1 << 30, noise: int = 1) -> DataFrame:
     """Fixes of the orders with ``least`` to ``most`` items; noise multiplies the offsets."""
     w = grid_width(spark, sf_dir)
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
@@ -127,7 +127,7 @@ def order_fixes(spark: SparkSession, sf_dir: str, least: int = 4, most: int = 8,
     return _placed(rows, city_vertices(spark, sf_dir, w), w)
 
 
-def order_truth(spark: SparkSession, sf_dir: str, least: int = 4, most: int = 8) -> DataFrame:
+def order_truth(spark: SparkSession, sf_dir: str, least: int = 1, most: int = 1 << 30) -> DataFrame:
     """trip_id, step, vertex_id, and the edge that leads to it (null at the start); standing still is left out."""
     w = grid_width(spark, sf_dir)
     sizes = table(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.count("*").alias("n")).where(F.col("n").between(least, most))
@@ -168,8 +168,8 @@ def toy_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def toy_steps(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The 100 trips through the centre: trip_id, seq, vertex_id and the noise of the fix."""
-    o = table(spark, sf_dir, "orders").where(F.col("o_orderkey") < 100).select(F.col("o_orderkey").cast("long").alias("trip_id"), F.col("o_custkey").cast("long").alias("c"))
+    """One trip through the centre for each order: trip_id, seq, vertex_id and the noise of the fix."""
+    o = table(spark, sf_dir, "orders").select(F.col("o_orderkey").cast("long").alias("trip_id"), F.col("o_custkey").cast("long").alias("c"))
     move = lambda side: F.element_at(F.array(*map(F.lit, (1, 5, -1, -5))), side.cast("int") + 1)
     enter, leave = move(F.col("trip_id") % 4), move((F.col("trip_id") + 1 + F.col("c") % 3) % 4)
     o = o.select("trip_id", "c", F.posexplode(F.array(12 + 2 * enter, 12 + enter, F.lit(12), 12 + leave, 12 + 2 * leave)).alias("seq", "v"))

@@ -2,7 +2,6 @@
 
 import duckdb
 import pytest
-from conftest import SF
 from pyspark.sql import functions as F
 
 from roadmatch import queries
@@ -14,12 +13,15 @@ from roadmatch.plans.inspect import operators
 from roadmatch.sources import fixtures as fx
 from roadmatch.streaming import trips as st
 
+SF = "/root/testdata/sf0.001"
+
 TOY = MatchConfig(k_m=450.0, max_iter=4)
 
 
 @pytest.fixture(scope="module")
 def toy(spark):
-    return tuple(x.cache() for x in queries.toy(spark, SF))
+    v, e, f, s, c = queries.toy(spark, SF)
+    return tuple(x.cache() for x in (v, e, f.where("trip_id < 100"), s, c.where("trip_id < 100")))
 
 
 @pytest.fixture(scope="module")

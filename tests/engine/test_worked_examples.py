@@ -15,6 +15,8 @@ from roadmatch.operators import baselines, network, objective, segments, select,
 from roadmatch.operators.candidates import line_distances
 from roadmatch.sources.tables import load_model, read_fixes, save_model, write_fixes
 
+SF = "/root/testdata/sf0.001"
+
 
 @pytest.fixture(scope="module")
 def line(spark):
@@ -134,7 +136,6 @@ def test_chain_is_the_cheapest(data):
 
 
 def test_gap_search_agrees_with_and_without_bound(spark):
-    from conftest import SF
     from roadmatch.sources import fixtures as fx
 
     v, e = fx.toy_vertices(spark, SF), fx.toy_edges(spark, SF)
@@ -144,7 +145,7 @@ def test_gap_search_agrees_with_and_without_bound(spark):
     names = sorted(pieces)
     plain, led = stitching.SegmentGraph(pieces), stitching.SegmentGraph(pieces, place, 450.0)
     for a, b in [(names[i], names[(i * 37 + 11) % len(names)]) for i in range(0, len(names), 9)]:
-        one, two = plain.chain(a, b, 10_000), led.chain(a, b, 10_000)
+        one, two = plain.chain(a, b), led.chain(a, b)
         assert (one is None) == (two is None) and (one is None or one[0] == pytest.approx(two[0]))
 
 
