@@ -17,6 +17,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from fractions import Fraction
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -170,6 +171,8 @@ MARKS = 1 << 23
 MOST_MARKS = 1 << 20
 #: Bytes of the sketches that members of large buckets carry.
 SHORT = 64
+#: Pairs of each two components in a tile of a large bucket that are looked at before all are.
+BEST = 4
 
 
 def shingle_set(text: str, shingle: int) -> np.ndarray:
@@ -305,8 +308,10 @@ def cells_of(sketches: np.ndarray, sizes: np.ndarray, cells: np.ndarray) -> np.n
     return out
 
 
-def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.ndarray, sketch: np.ndarray, bytes_: np.ndarray, similarity: Fraction, step: int = 512) -> Iterator[pa.RecordBatch]:
-    """All candidates of large buckets that are not in one component yet and whose short sketches fit; members are sorted by size.
+def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.ndarray, sketch: np.ndarray, bytes_: np.ndarray, similarity: Fraction, best: int | None = None, step: int = 512) -> Iterator[pa.RecordBatch]:
+    """Candidates of large buckets that are not in one component yet and whose short sketches fit; members are sorted by size.
+
+    All of them, or of each tile and pair of components the ``best`` ones by their sketches.
 
     sketch: rows of 64-bit words, bytes_: how many bytes of them are a member's cells.
     """
@@ -330,8 +335,16 @@ def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.n
                 cells = np.minimum(bytes_[x], bytes_[y])
                 differ = np.bitwise_count(cells_of(sketch[x], bytes_[x], cells) ^ cells_of(sketch[y], bytes_[y], cells)).sum(axis=1, dtype=np.int64)
                 fit = (p + q) * differ <= (q - p) * ((at[x] >> 32) + (at[y] >> 32))
-                if fit.any():
-                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in ordered_pairs(key[x[fit]], key[y[fit]])], schema=EDGES)
+                x, y, differ = x[fit], y[fit], differ[fit]
+                if best is not None and len(x):
+                    one, two = np.minimum(root[x], root[y]), np.maximum(root[x], root[y])
+                    order = np.lexsort((differ, two, one))
+                    one, two = one[order], two[order]
+                    begins = np.flatnonzero(np.r_[True, (one[1:] != one[:-1]) | (two[1:] != two[:-1])])
+                    order = order[np.arange(len(order)) - np.repeat(begins, np.diff(np.r_[begins, len(order)])) < best]
+                    x, y = x[order], y[order]
+                if len(x):
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in ordered_pairs(key[x], key[y])], schema=EDGES)
 
 
 def common_shingles(given: DataFrame, total: int, shingle: int) -> np.ndarray:
@@ -409,8 +422,9 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
     so these are dealt out as buckets. Sizes and places bound the overlap from
     above; sketches of one bit a shingle bound the difference from below; every
     pair that passes both is compared on its whole sets. Large buckets
-    first give only pairs of near rank, then all pairs that are not in one
-    component by then: a group of near copies does not become pairs.
+    first give only pairs of near rank, then the best ones of each two components,
+    then all pairs that are not in one component by then: a group of near copies
+    does not become pairs.
 
     component_id is the smallest doc_id of the group (null only where it holds
     nothing else), keep_key the smallest key of the rows that carry it.
@@ -465,11 +479,11 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
                 yield first_pairs(*cols, t)
         yield from sketches
 
-    def further(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def further(batches: Iterator[pa.RecordBatch], best: int | None) -> Iterator[pa.RecordBatch]:
         words = tuple(f"w{i}" for i in range(SHORT // 8))
         for token, at, key, root, size, *cells in whole_buckets(split(batches, words), ("token", "at", "key", "root", "size", *words)):
             if len(token):
-                yield from further_pairs(token, at, key, root, np.stack(cells, axis=1).view(np.uint64), size, t)
+                yield from further_pairs(token, at, key, root, np.stack(cells, axis=1).view(np.uint64), size, t, best)
 
     def split(batches: Iterator[pa.RecordBatch], words: tuple[str, ...]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -494,11 +508,15 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
     edges = alike_of(pairs)
     labels = stored(components(edges), "labels")
     if large.limit(1).count():
-        told = large.join(labels, F.col("key") == F.col("node"), "left").select("token", "at", "key", F.coalesce("root", "key").alias("root"))
-        told = told.join(short_of(sketches), "key").select("token", "at", "key", "root", "sketch")
-        more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(further, "a long, b long").distinct()
-        edges = edges.union(alike_of(stored(more.join(pairs, ["a", "b"], "left_anti"), "more")))
-        labels = components(edges)
+        short, tested = stored(short_of(sketches), "short"), pairs
+        # The best pairs of each two components join most of what belongs together; then all pairs that are still apart.
+        for best in (BEST, None):
+            told = large.join(labels, F.col("key") == F.col("node"), "left").select("token", "at", "key", F.coalesce("root", "key").alias("root"))
+            told = told.join(short, "key").select("token", "at", "key", "root", "sketch")
+            more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(partial(further, best=best), "a long, b long").distinct()
+            more = stored(more.join(tested, ["a", "b"], "left_anti"), "more")
+            edges, tested = edges.union(alike_of(more)), tested.union(more)
+            labels = stored(components(edges), "labels")
     named = rows.join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
     ids = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("least"), F.count("*").alias("members"))
     return join_hot(named, ids, ["root"], "members").select("doc_id", "key", F.col("least.doc_id").alias("component_id"), F.col("least.key").alias("keep_key"))
