@@ -19,6 +19,6 @@ def assign(fixes: DataFrame, vertices: DataFrame, segments: DataFrame, weights:
 
 
 def match(fixes: DataFrame, vertices: DataFrame, edges: DataFrame, segments: DataFrame, weights: DataFrame, cfg: MatchConfig) -> DataFrame:
-    """Paths of the unseen trips."""
+    """Paths of the unseen trips: gaps are searched among the learned pieces, then among all of segments."""
     learned = segments.join(weights.select("seg_id"), "seg_id", "left_semi")
-    return stitching.stitch(assign(fixes, vertices, segments, weights, cfg), fixes, learned, edges, cfg)
+    return stitching.stitch(assign(fixes, vertices, segments, weights, cfg), fixes, segments, edges, cfg, selected=learned)

@@ -231,17 +231,21 @@ def trace_trip(anchors: list[tuple[int, float]], union: set[int], roads: Roads)
     return rows
 
 
-def stitch(assignment: DataFrame, fixes: DataFrame, segments: DataFrame, edges: DataFrame, cfg: MatchConfig) -> DataFrame:
-    """Paths: both passes. segments: those that may be used (the selected ones, or all with graph='all')."""
+def stitch(assignment: DataFrame, fixes: DataFrame, segments: DataFrame, edges: DataFrame, cfg: MatchConfig, selected: DataFrame | None = None) -> DataFrame:
+    """Paths: both passes. segments: all pieces; selected: those searched first for gaps (none: the ones of the assignment).
+
+    The distance of a piece knows no direction, so a chosen piece may face against the
+    trip: the trace may also take the other direction of its roads, where the map has one.
+    """
     spark = assignment.sparkSession
     from roadmatch.operators.stitch import pairs
     from roadmatch.plans.lineage import settled
 
     used = settled(segments.join(assignment.select("seg_id").distinct(), "seg_id", "left_semi"), "used")
-    graph = used if cfg.graph == "selected" else segments
+    graph = segments if cfg.graph == "all" else used if selected is None else selected
     found = settled(fill_gaps(gap_pairs(assignment, pairs(used)), graph, edges, cfg), "gaps")
     left = found.where("cost IS NULL").select("seg_a", "seg_b")
-    if graph is used and not left.isEmpty():  # no chain of selected pieces: all pieces, and a bridge only where these have none
+    if graph is not segments and not left.isEmpty():  # no chain of selected pieces: all pieces, and a bridge only where these have none
         graph = segments
         found = settled(found.where("cost IS NOT NULL").unionByName(fill_gaps(left, segments, edges, cfg)), "gaps")
     steps = neighbours(assignment).join(found, ["seg_a", "seg_b"]).select("trip_id", F.explode("chain").alias("seg_id"))
@@ -260,11 +264,15 @@ def stitch(assignment: DataFrame, fixes: DataFrame, segments: DataFrame, edges:
     def trace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         roads = Roads([r[:4] for r in shared.value])
         shapes = {r[0]: r[4] for r in shared.value}
+        between: dict[tuple[int, int], list[int]] = {}
+        for e, (s, d, _) in roads.of.items():
+            between.setdefault((s, d), []).append(e)
         for batch in batches:
             rows = []
             for t, pts, union in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
                 anchors = [snap(p["x"], p["y"], around(pts, i), shapes) for i, p in enumerate(pts)]
-                rows += [(t, i, *r) for i, r in enumerate(trace_trip(anchors, set(union), roads))]
+                back = (x for p in pts for e in p["edge_ids"] for x in between.get(roads.of[e][1::-1], ()))
+                rows += [(t, i, *r) for i, r in enumerate(trace_trip(anchors, {*union, *back}, roads))]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), PATHS.types, strict=True)], schema=PATHS) if rows else pa.RecordBatch.from_pylist([], PATHS)
 
     return trips.select("trip_id", "pts", "union").mapInArrow(trace, schema.PATHS)
