@@ -7,6 +7,7 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -158,34 +159,88 @@ def join_hot(rows: DataFrame, groups: DataFrame, keys: list[str], size: str, sha
     return rows.join(small, keys, "inner").unionByName(rows.join(mark, keys, "left_anti").join(cold, keys, "left"))
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """Connected components by alternating large and small stars.
+def roots(n: int, links: Iterable[tuple[np.ndarray, np.ndarray]], most: int = 1 << 16) -> np.ndarray:
+    """The smallest index linked to each of n, over links that come in runs; these are put in ``most`` at a time."""
+    root = np.arange(n)
+
+    def put(a: np.ndarray, b: np.ndarray) -> None:
+        while len(a):
+            x, y = root[a], root[b]
+            apart = x != y
+            a, b, x, y = a[apart], b[apart], x[apart], y[apart]
+            np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+            while True:
+                up = root[root]
+                if np.array_equal(up, root):
+                    break
+                root[:] = up
+
+    held, size = [], 0
+    for a, b in links:
+        if len(a):
+            held.append((a, b))
+            size += len(a)
+        if size >= most:
+            put(*map(np.concatenate, zip(*held, strict=True)))
+            held, size = [], 0
+    if held:
+        put(*map(np.concatenate, zip(*held, strict=True)))
+    return root
+
+
+def stars(edges: pa.Table) -> pa.Table:
+    """Edges a, b of one block as (node, smallest node reachable in the block), other than itself."""
+    ends = np.concatenate([edges.column(c).to_numpy() for c in ("a", "b")])
+    nodes, at = np.unique(ends, return_inverse=True)
+    root = roots(len(nodes), [np.split(at, 2)])
+    moved = np.flatnonzero(root != np.arange(len(nodes)))
+    return pa.table({"a": nodes[moved], "b": nodes[root[moved]]})
+
+
+#: Edges that one task of ``components`` holds at most, about: 16 bytes each.
+BLOCK_EDGES = 1 << 20
+
+
+def components(edges: DataFrame, most_rounds: int = 60, block: int = BLOCK_EDGES) -> DataFrame:
+    """Connected components: blocks of edges become stars, then large and small stars over all.
 
     edges: a, b (long, no nulls). Result: node, root (the smallest node
-    reachable); nodes without an edge are absent. Each round is written to
-    shared storage and replaces the one before; only a row of sums per round
-    comes to the driver. Labels that still change after most_rounds are an error.
+    reachable); nodes without an edge are absent. In each round the edges are
+    dealt by their hash into as many blocks as hold about ``block`` of them, and
+    each block is put together on its own, whatever a node's number of edges; one
+    block is the whole answer, of several the stars are joined over all edges and
+    dealt anew. Each round is written to shared storage and replaces the one
+    before; only a row of sums per round comes to the driver. Labels that still
+    change after most_rounds are an error.
     """
     spark = edges.sparkSession
     work, path = written(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
+
+    def replaced(by: DataFrame) -> tuple[DataFrame, str]:
+        new = written(by, "edges")
+        removed(spark, path)
+        return new
+
     before = None
-    for _ in range(most_rounds):
+    for i in range(most_rounds):
+        blocks = max(1, -(-work.count() // block))
+        dealt = work.withColumn("block", F.pmod(F.xxhash64("a", "b", F.lit(i)), F.lit(blocks)))
+        work, path = replaced(dealt.groupBy("block").applyInArrow(lambda t: stars(t), "a long, b long"))
+        if blocks == 1:
+            break
         both = work.union(work.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
         large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a")
-        old = path
-        work, path = written(
-            small.select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct(), "edges"
+        work, path = replaced(
+            small.select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
         )
-        removed(spark, old)
         now = tuple(work.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if now == before:
             break
         before = now
     else:
         raise RuntimeError(f"components still change after {most_rounds} rounds")
-    return work.groupBy("a").agg(F.min("b").alias("root")).withColumnRenamed("a", "node").unionByName(
-        work.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()
-    ).groupBy("node").agg(F.min("root").alias("root"))
+    # at rest each a has one b, and no b is an a
+    return work.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(work.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())

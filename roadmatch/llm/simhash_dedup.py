@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, components, documents, join_hot, stored, text_of, text_slices, without
+from roadmatch.llm.common import by_batch, column, components, documents, join_hot, roots, stored, text_of, text_slices, without
 
 RADIUS = 2
 TILE = 2048
@@ -60,35 +60,6 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text")).mapInArrow(by_batch(work), "doc_id long, fp long")
 
 
-def roots(n: int, links: Iterator[tuple[np.ndarray, np.ndarray]], most: int = 1 << 16) -> np.ndarray:
-    """The smallest index linked to each of n, over links that come in runs; these are put in ``most`` at a time."""
-    root = np.arange(n)
-
-    def put(a: np.ndarray, b: np.ndarray) -> None:
-        while len(a):
-            x, y = root[a], root[b]
-            apart = x != y
-            a, b, x, y = a[apart], b[apart], x[apart], y[apart]
-            np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
-            while True:
-                up = root[root]
-                if np.array_equal(up, root):
-                    break
-                root[:] = up
-
-    held, size = [], 0
-    for a, b in links:
-        if len(a):
-            held.append((a, b))
-            size += len(a)
-        if size >= most:
-            put(*map(np.concatenate, zip(*held, strict=True)))
-            held, size = [], 0
-    if held:
-        put(*map(np.concatenate, zip(*held, strict=True)))
-    return root
-
-
 def tile_links(fps: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Index pairs within the radius; fps are sorted by their number of set bits."""
     ones = np.bitwise_count(fps).astype(np.int64)
@@ -505,8 +476,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         left = plausible(pairs, sketches, t)
         return verified(left, whole_sets(given, left.select(F.explode(F.array("a", "b")).alias("key")), total == distinct, shingle), t)
 
-    edges = alike_of(pairs)
-    labels = stored(components(edges), "labels")
+    labels = stored(components(alike_of(pairs)), "labels")
     if large.limit(1).count():
         short, tested = stored(short_of(sketches), "short"), pairs
         # The best pairs of each two components join most of what belongs together; then all pairs that are still apart.
@@ -515,8 +485,9 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
             told = told.join(short, "key").select("token", "at", "key", "root", "sketch")
             more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(partial(further, best=best), "a long, b long").distinct()
             more = stored(more.join(tested, ["a", "b"], "left_anti"), "more")
-            edges, tested = edges.union(alike_of(more)), tested.union(more)
-            labels = stored(components(edges), "labels")
+            tested = tested.union(more)
+            known = labels.select(F.col("node").alias("a"), F.col("root").alias("b"))
+            labels = stored(components(known.union(alike_of(more))), "labels")
     named = rows.join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
     ids = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("least"), F.count("*").alias("members"))
     return join_hot(named, ids, ["root"], "members").select("doc_id", "key", F.col("least.doc_id").alias("component_id"), F.col("least.key").alias("keep_key"))

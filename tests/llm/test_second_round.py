@@ -121,10 +121,28 @@ def test_rows_of_candidates_grow_in_proportion():
 
 
 def test_unfinished_components_are_an_error(spark):
-    chain = spark.createDataFrame([(i, i + 1) for i in range(200)], "a long, b long")
+    chain = spark.range(40).selectExpr("id AS a", "id + 1 AS b")
     with pytest.raises(RuntimeError):
-        components(chain, most_rounds=1)
-    assert {r.root for r in components(chain).collect()} == {0}
+        components(chain, most_rounds=1, block=4)
+    assert {r.root for r in components(chain, block=4).collect()} == {0}
+
+
+@pytest.mark.parametrize("block", [16, 1 << 20])
+def test_components_by_blocks_equal_brute_force(spark, block):
+    """A hub, chains, rings, repeated and reversed edges, loops and negative nodes; many blocks and one give the same."""
+    rng = random.Random(11)
+    links = [(0, i) for i in range(1, 40)] + [(100 + i, 101 + i) for i in range(30)] + [(-200 - i, -200 - (i + 1) % 20) for i in range(20)]
+    links += [(rng.randrange(300, 400), rng.randrange(300, 400)) for _ in range(60)]
+    links += [(b, a) for a, b in links[::3]] + links[::5] + [(500, 500)]
+    rng.shuffle(links)
+    want = {n: n for a, b in links if a != b for n in (a, b)}
+    for _ in want:
+        for a, b in links:
+            if a != b:
+                want[a] = want[b] = min(want[a], want[b])
+    got = [(r.node, r.root) for r in components(spark.createDataFrame(links, "a long, b long"), block=block).collect()]
+    assert len(got) == len(want) and dict(got) == want
+    assert components(spark.createDataFrame([], "a long, b long"), block=block).count() == 0
 
 
 def test_many_passages_and_documents_in_one_slice():
