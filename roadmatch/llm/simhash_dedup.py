@@ -42,7 +42,11 @@ def fingerprint(text: str, shingle: int = 3) -> int:
     else:
         runs = list(map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False)))
     digest = xxhash.xxh64_intdigest
-    h = np.fromiter((digest(r, 42) for r in runs), np.uint64, len(runs))
+    return majority(np.fromiter((digest(r, 42) for r in runs), np.uint64, len(runs)))
+
+
+def majority(h: np.ndarray) -> int:
+    """Each bit as in over half of the hashes."""
     ones = np.zeros(64, np.int64)
     for lo in range(0, len(h), 4096):  # bounds the memory of a very long text
         ones += np.unpackbits(h[lo : lo + 4096].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
@@ -135,8 +139,10 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = RADIUS) ->
 
 # ---- near duplicates by similarity: candidates by shared rare shingles, each compared on its whole set
 
+#: Common shingles come from this many documents, or one of SAMPLE_SHARE where that is more: buckets then do not grow with the corpus.
 SAMPLE_DOCS = 5000
-MOST_COMMON = 131_072
+SAMPLE_SHARE = 8
+MOST_COMMON = 1 << 21
 FEW = 16
 MARKS = 1 << 23
 MOST_MARKS = 1 << 20
@@ -227,8 +233,8 @@ def whole_buckets(batches: Iterator[pa.RecordBatch], names: tuple[str, ...]) ->
         yield [np.concatenate(c) for c in zip(*held, strict=True)]
 
 
-DEALT = pa.schema([("token", pa.int64()), ("at", pa.int64()), ("key", pa.int64()), ("sketch", pa.binary())])
-FOUND = pa.schema([("token", pa.int64()), ("x", pa.int64()), ("y", pa.int64()), ("sketch", pa.binary())])
+DEALT = pa.schema([("token", pa.int64()), ("at", pa.int64()), ("key", pa.int64()), ("fp", pa.int64()), ("sketch", pa.binary())])
+FOUND = pa.schema([("token", pa.int64()), ("x", pa.int64()), ("y", pa.int64()), ("fp", pa.int64()), ("sketch", pa.binary())])
 EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
@@ -253,7 +259,7 @@ def first_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, similarity:
     x, y = ordered_pairs(np.concatenate(a), np.concatenate(b)) if a else (NONE.view(np.int64), NONE.view(np.int64))
     left = np.flatnonzero(size > FEW)
     return pa.RecordBatch.from_arrays(
-        [pa.concat_arrays([pa.nulls(len(x), pa.int64()), pa.array(token[left])]), pa.array(np.r_[x, key[left]]), pa.array(np.r_[y, at[left]]), pa.nulls(len(x) + len(left), pa.binary())],
+        [pa.concat_arrays([pa.nulls(len(x), pa.int64()), pa.array(token[left])]), pa.array(np.r_[x, key[left]]), pa.array(np.r_[y, at[left]]), pa.nulls(len(x) + len(left), pa.int64()), pa.nulls(len(x) + len(left), pa.binary())],
         schema=FOUND,
     )
 
@@ -318,15 +324,20 @@ def further_pairs(token: np.ndarray, at: np.ndarray, key: np.ndarray, root: np.n
                     yield pa.RecordBatch.from_arrays([pa.array(c) for c in ordered_pairs(key[x], key[y])], schema=EDGES)
 
 
+def sampled(total: int) -> int:
+    """One of how many documents is in the sample."""
+    return max(1, min(SAMPLE_SHARE, total // SAMPLE_DOCS))
+
+
 def common_shingles(given: DataFrame, total: int, shingle: int) -> np.ndarray:
-    """Shingles of two or more of about SAMPLE_DOCS documents, at most MOST_COMMON. They only set an order: results do not depend on them."""
+    """Shingles of two or more documents of a sample, at most MOST_COMMON. They only set an order: results do not depend on them."""
     schema = pa.schema([("token", pa.int64())])
 
     def work(batch: pa.RecordBatch):
         for _, _, texts in text_slices(batch, 1_000_000):
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([shingle_set(t, shingle) for t in texts]).view(np.int64))], schema=schema)
 
-    sample = given.where(F.pmod(F.xxhash64("key", F.lit(2)), F.lit(max(1, total // SAMPLE_DOCS))) == 0)
+    sample = given.where(F.pmod(F.xxhash64("key", F.lit(2)), F.lit(sampled(total))) == 0)
     counted = sample.mapInArrow(by_batch(work), "token long").groupBy("token").agg(F.count("*").alias("c")).where("c > 1")
     got = counted.orderBy(F.desc("c"), "token").limit(MOST_COMMON).select("token").toArrow()
     return np.sort(got.column(0).to_numpy().view(np.uint64))
@@ -385,6 +396,15 @@ def verified(pairs: DataFrame, sets: DataFrame, similarity: Fraction) -> DataFra
     return stored(pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "own_a", "own_b").mapInArrow(by_batch(work), "a long, b long"), "alike")
 
 
+def fingerprint_pairs(rows: DataFrame, radius: int = RADIUS) -> DataFrame:
+    """a, b: candidates by SimHash. rows: key, fp. A key with the smallest one of its fingerprint, those of linked fingerprints with each other."""
+    nodes = stored(rows.groupBy("fp").agg(F.min("key").alias("least"), F.count("*").alias("copies")), "nodes")
+    of = lambda c: nodes.select(F.col("fp").alias(c), F.col("least").alias(f"least_{c}"))
+    far = linked(nodes.select("fp"), radius).join(of("a"), "a").join(of("b"), "b").select(F.col("least_a").alias("a"), F.col("least_b").alias("b"))
+    same = join_hot(rows, nodes.where("copies > 1"), ["fp"], "copies").where("key != least").select(F.col("least").alias("a"), F.col("key").alias("b"))
+    return stored(far.union(same).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "simhash")
+
+
 def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id, key (hash of the text), component_id, keep_key: groups of documents whose shingle sets are alike.
 
@@ -392,7 +412,9 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
     two sets alike by t share a shingle among the first n - ceil(t n) + 1 of each,
     so these are dealt out as buckets. Sizes and places bound the overlap from
     above; sketches of one bit a shingle bound the difference from below; every
-    pair that passes both is compared on its whole sets. Large buckets
+    pair that passes both is compared on its whole sets. Pairs of near SimHash
+    fingerprints (of the distinct shingles) are taken first, so that the buckets
+    only have to give pairs that these do not join. Large buckets
     first give only pairs of near rank, then the best ones of each two components,
     then all pairs that are not in one component by then: a group of near copies
     does not become pairs.
@@ -414,14 +436,14 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         for batch in batches:
             keys = column(batch, "key").to_pylist()
             for lo, _, texts in text_slices(batch, 1_000_000):
-                out: list[tuple[np.ndarray, int, int, bytes]] = []
+                out: list[tuple[np.ndarray, int, int, bytes, int]] = []
                 for key, text in zip(keys[lo : lo + len(texts)], texts, strict=True):
                     if total != distinct:
                         if key in seen:
                             continue
                         seen.add(key)
                     own = shingle_set(text, shingle)
-                    out.append((prefix(own, common, t), len(own), key, parities(own)))
+                    out.append((prefix(own, common, t), len(own), key, parities(own), majority(own)))
                 if out:
                     many = np.array([len(o[0]) for o in out])
                     starts = np.cumsum(many) - many
@@ -430,7 +452,9 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
                     cols = np.concatenate([o[0] for o in out]).view(np.int64), at, np.repeat(np.array([o[2] for o in out], np.int64), many)
                     sketch = np.full(len(at), None, object)  # travels with the first row of each text
                     sketch[starts] = np.array([o[3] for o in out], object)
-                    yield pa.RecordBatch.from_arrays([*map(pa.array, cols), pa.array(sketch, pa.binary())], schema=DEALT)
+                    fp, rest = np.zeros(len(at), np.uint64), np.ones(len(at), bool)
+                    fp[starts], rest[starts] = np.array([o[4] for o in out], np.uint64), False
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, cols), pa.array(fp.view(np.int64), mask=rest), pa.array(sketch, pa.binary())], schema=DEALT)
 
     def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketches: list[pa.RecordBatch] = []
@@ -439,7 +463,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
             for batch in batches:
                 own = batch.filter(pc.is_valid(column(batch, "sketch")))
                 if own.num_rows:
-                    cols = [pa.nulls(own.num_rows, pa.int64()), column(own, "key"), pc.shift_right(column(own, "at"), 32), column(own, "sketch")]
+                    cols = [pa.nulls(own.num_rows, pa.int64()), column(own, "key"), pc.shift_right(column(own, "at"), 32), column(own, "fp"), column(own, "sketch")]
                     sketches.append(pa.RecordBatch.from_arrays(cols, schema=FOUND))
                 yield batch
 
@@ -464,9 +488,9 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
             cols = [column(batch, c) for c in ("token", "at", "key", "root")]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(size), *(pa.array(np.ascontiguousarray(cells[:, i])) for i in range(len(words)))], names=["token", "at", "key", "root", "size", *words])
 
-    dealt = given.mapInArrow(deal, "token long, at long, key long, sketch binary").repartition("token").sortWithinPartitions("token", "at", "key")
-    found = stored(dealt.mapInArrow(first, "token long, x long, y long, sketch binary"), "found")
-    sketches = found.where("sketch IS NOT NULL").select(F.col("x").alias("key"), F.col("y").alias("n"), "sketch")
+    dealt = given.mapInArrow(deal, "token long, at long, key long, fp long, sketch binary").repartition("token").sortWithinPartitions("token", "at", "key")
+    found = stored(dealt.mapInArrow(first, "token long, x long, y long, fp long, sketch binary"), "found")
+    sketches = found.where("sketch IS NOT NULL").select(F.col("x").alias("key"), F.col("y").alias("n"), "fp", "sketch")
     if total != distinct:
         sketches = stored(sketches.dropDuplicates(["key"]), "sketches")
     pairs = stored(found.where("token IS NULL AND sketch IS NULL").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "pairs")
@@ -476,7 +500,18 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         left = plausible(pairs, sketches, t)
         return verified(left, whole_sets(given, left.select(F.explode(F.array("a", "b")).alias("key")), total == distinct, shingle), t)
 
-    labels = stored(components(alike_of(pairs)), "labels")
+    def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+        of = lambda c: labels.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}"))
+        told = pairs.join(of("a"), "a", "left").join(of("b"), "b", "left")
+        return told.where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
+
+    def joined(labels: DataFrame, pairs: DataFrame) -> DataFrame:
+        known = labels.select(F.col("node").alias("a"), F.col("root").alias("b"))
+        return stored(components(known.union(alike_of(pairs))), "labels")
+
+    # SimHash joins what its fingerprints bring together and whole sets confirm; the buckets then give all that is still apart.
+    labels = stored(components(alike_of(fingerprint_pairs(sketches.select("key", "fp")))), "labels")
+    labels = joined(labels, stored(apart(pairs, labels), "apart"))
     if large.limit(1).count():
         short, tested = stored(short_of(sketches), "short"), pairs
         # The best pairs of each two components join most of what belongs together; then all pairs that are still apart.
@@ -486,8 +521,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
             more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(partial(further, best=best), "a long, b long").distinct()
             more = stored(more.join(tested, ["a", "b"], "left_anti"), "more")
             tested = tested.union(more)
-            known = labels.select(F.col("node").alias("a"), F.col("root").alias("b"))
-            labels = stored(components(known.union(alike_of(more))), "labels")
+            labels = joined(labels, more)
     named = rows.join(labels, F.col("key") == F.col("node"), "left").select("doc_id", "key", F.coalesce("root", "key").alias("root"))
     ids = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("least"), F.count("*").alias("members"))
     return join_hot(named, ids, ["root"], "members").select("doc_id", "key", F.col("least.doc_id").alias("component_id"), F.col("least.key").alias("keep_key"))

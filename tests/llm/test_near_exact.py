@@ -93,3 +93,14 @@ def test_repeated_lines_do_not_part_copies(spark):
         texts += [" ".join(own), " ".join(own[:200] + own[200:214] * 40 + own[214:])]
     assert all(similarity(*texts[i : i + 2]) > Fraction(9, 10) for i in range(0, 40, 2))
     assert groups(spark, texts) == [i - i % 2 for i in range(40)]
+
+
+def test_share_of_documents_in_the_sample_does_not_fall():
+    """Else buckets of shingles that the sample misses grow with the corpus, and their pairs with its square."""
+    assert [simhash_dedup.sampled(n) for n in (10, 20_000, 50_000, 250_000, 10**10)] == [1, 4, 8, 8, 8]
+
+
+def test_fingerprints_give_candidates(spark):
+    """Equal fingerprints are joined with the least key, near ones with each other; far ones with none."""
+    rows = spark.createDataFrame([(5, 0), (3, 0), (9, 1), (7, -1)], "key long, fp long")
+    assert {tuple(r) for r in simhash_dedup.fingerprint_pairs(rows).collect()} == {(3, 5), (3, 9)}
