@@ -52,3 +52,37 @@ def test_no_roads_no_pieces(spark):
     v, e, _ = grid_map(spark, 2)
     assert segments.generate(v, e.where("false"), MatchConfig()).isEmpty()
     assert tuple(segments.counts(v, e.where("false"), MatchConfig()).first()) == (0, None, None)
+
+
+def trips_on(spark, trips=30, fixes=6):
+    rows = []
+    for t in range(trips):
+        x, y = 90.0 * (t % 20) + 35, 400.0 * (t % 5) + 60
+        for q in range(fixes if t % 7 else 1):
+            rows.append((t, q, x + 110.0 * q + (17 * t + 5 * q) % 40, y + 60.0 * q * (t % 3) + (11 * t + 3 * q) % 40))
+    rows.append((999, 0, -5000.0, -5000.0))  # far from every road
+    return spark.createDataFrame(rows, "trip_id long, seq int, x double, y double")
+
+
+def test_candidates_by_tile_are_those_of_all_pieces(spark):
+    from pyspark.sql import functions as F
+
+    from roadmatch.operators import candidates, select
+
+    v, e, _ = grid_map(spark)
+    f = trips_on(spark)
+    for cfg in (MatchConfig(k_m=250.0, d_max_m=120.0), MatchConfig(k_m=250.0, d_max_m=90.0, distance="point"), MatchConfig(k_m=150.0, d_max_m=120.0, boundary="cover"), MatchConfig(k_m=250.0, d_max_m=120.0, stop="some")):
+        c = candidates.build(f, segments.generate(v, e, cfg), v, cfg).cache()
+        own = candidates.per_fix(f, v, e, cfg).cache()
+        want = c.groupBy("trip_id", "seq").agg(F.count("*").alias("n"), F.sum(F.round(F.col("d_curve") * 1000).cast("long")).alias("total"), F.min("seg_id").alias("least_id"))
+        assert sorted(map(tuple, own.select("trip_id", "seq", "n", "total", "least_id").collect())) == sorted(map(tuple, want.collect())) != []
+        assert sorted(map(tuple, own.select("trip_id", "seq", "nearest.seg_id").collect())) == sorted(map(tuple, select.greedy(c).collect()))
+
+
+def test_no_candidate_moves_between_tasks(spark):
+    from roadmatch.operators import candidates
+    from roadmatch.plans.inspect import operators
+
+    v, e, _ = grid_map(spark)
+    kinds = operators(candidates.per_fix(trips_on(spark), v, e, MatchConfig(k_m=250.0, d_max_m=120.0)))
+    assert not any("Join" in k for k in kinds)
