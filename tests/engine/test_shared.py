@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from roadmatch import queries
 from roadmatch.config import MatchConfig
-from roadmatch.operators import candidates, objective, relational, segments, select, shared, stitch
+from roadmatch.operators import candidates, objective, relational, segments, select, shared, stitch, viterbi
 from roadmatch.sources import fixtures as fx
 
 SF = "/root/testdata/sf0.001"
@@ -64,3 +64,26 @@ def test_too_many_or_bent_pieces_are_not_shared(parts, spark, monkeypatch):
     monkeypatch.setattr(shared, "MOST_PIECES", 100)
     assert shared.of(s, v, TOY) is None
     assert queries.toy_shared(spark, SF)[3] is None
+
+
+def test_first_round_moves_no_candidate(spark):
+    """The first round is solved where the trips are: nothing but fixes goes through an exchange."""
+    got = queries.Q["m_dp_first_iteration"](spark, SF)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "seg_id" not in "".join(line for line in plan.splitlines() if "Exchange" in line) and "MapInArrow" in plan
+    v, e, f = fx.toy_vertices(spark, SF), fx.toy_edges(spark, SF), fx.toy_fixes(spark, SF).where("trip_id < 40")
+    s = segments.generate(v, e, queries.TOY)
+    want = viterbi.assign_relational(candidates.build(f, s, v, queries.TOY, detail=True), s, None, queries.TOY, most_steps=5)
+    assert rows(got.where("trip_id < 40").select("trip_id", "seq", "seg_id", "cost")) == rows(want.select("trip_id", "seq", "seg_id", "cost"))
+
+
+def test_counts_need_no_distance_of_pieces(parts, monkeypatch):
+    """Counts come from roads alone; the long way gives the same."""
+    own, far = parts[4], parts[3].toPandas()
+    x, y = far.x.to_numpy(), far.y.to_numpy()
+    long = shared.Shared.near_edges
+    monkeypatch.setattr(shared.Shared, "near_edges", None)
+    short = own.counts(x, y, 200.0)
+    monkeypatch.setattr(shared.Shared, "near_edges", long)
+    monkeypatch.setattr(own, "held", None)
+    assert short.tolist() == own.counts(x, y, 200.0).tolist() and short.max() > 0
