@@ -60,3 +60,18 @@ def test_median_is_exact(spark):
         df = spark.createDataFrame([(v,) for v in [*values, None]], "v double")
         assert paths.median(df, "v") == pytest.approx(df.agg(F.percentile("v", 0.5)).first()[0])
     assert paths.median(df.limit(0), "v") is None
+
+
+def test_only_the_asked_trips_are_stitched(spark, monkeypatch):
+    """Paths of some trips are those they have among the paths of all, and no other trip is stitched."""
+    from roadmatch import pipeline
+    from roadmatch.config import MatchConfig
+
+    v, e = fx.toy_vertices(spark, SF), fx.toy_edges(spark, SF)
+    f, cfg = fx.toy_fixes(spark, SF).where("trip_id < 16"), MatchConfig(k_m=450.0, max_iter=2)
+    want = rows(pipeline.match_collection(v, e, f, cfg).paths.where("trip_id < 4"))
+    real, seen = stitching.stitch, []
+    monkeypatch.setattr(stitching, "stitch", lambda chosen, *rest: (seen.append({r.trip_id for r in chosen.collect()}), real(chosen, *rest))[1])
+    got = pipeline.match_collection(v, e, f, cfg, only=f.where("trip_id < 4").select("trip_id").distinct())
+    assert rows(got.paths) == want and want and seen == [{0, 1, 2, 3}]
+    assert got.fit.assignment.select("trip_id").distinct().count() == 16
