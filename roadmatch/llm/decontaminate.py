@@ -33,7 +33,7 @@ Q = 8
 RATE = 0.1
 BLOCK_CHARS = 4_000_000
 SLOTS = 1 << 22
-HITS_AT_ONCE = 4_000_000
+HITS_AT_ONCE = 1_000_000
 
 
 def canonical(text: str | None) -> str:

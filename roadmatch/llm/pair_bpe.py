@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from roadmatch.llm.common import by_batch, column, text_of, text_slices, widened
+from roadmatch.llm.common import KEPT, by_batch, column, text_of, text_slices, widened
 
 CACHE_PIECES = 450_000
 SLICE_CHARS = 3_000_000
@@ -240,6 +240,7 @@ class PairIndexBpe:
 
 @lru_cache(maxsize=4)
 def coder(path: str) -> PairIndexBpe:
+    KEPT["bpe"] = coder.cache_clear  # its memory of runs goes when other kernels take the worker
     return PairIndexBpe(path)
 
 
@@ -261,7 +262,7 @@ def encode_digests(docs: DataFrame, path: str) -> DataFrame:
                 ], schema=SCHEMA,
             )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text")).mapInArrow(by_batch(work), DDL)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text")).mapInArrow(by_batch(work, "bpe"), DDL)
 
 
 def encode_ids(docs: DataFrame, path: str) -> DataFrame:
@@ -278,7 +279,7 @@ def encode_ids(docs: DataFrame, path: str) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(ids)))
             yield pa.RecordBatch.from_arrays([*(c.slice(lo, hi - lo) for c in batch.columns), lists], names=[*names, new])
 
-    return docs.mapInArrow(by_batch(work), widened(schema, **{new: T.ArrayType(T.IntegerType())}))
+    return docs.mapInArrow(by_batch(work, "bpe"), widened(schema, **{new: T.ArrayType(T.IntegerType())}))
 
 
 def op6_pair_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

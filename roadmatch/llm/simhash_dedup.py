@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmatch.llm.common import by_batch, column, components, documents, join_hot, roots, stored, text_of, text_slices, without
+from roadmatch.llm.common import by_batch, column, components, documents, join_hot, roots, stored, task, text_of, text_slices, without
 
 RADIUS = 2
 TILE = 2048
@@ -122,7 +122,7 @@ def linked(nodes: DataFrame, radius: int = RADIUS) -> DataFrame:
         if len(keys):
             yield out(keys, fps)
 
-    return ordered.select("fp", "key").mapInArrow(work, "a long, b long")
+    return ordered.select("fp", "key").mapInArrow(task(work), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = RADIUS) -> DataFrame:
@@ -359,7 +359,7 @@ def whole_sets(given: DataFrame, keys: DataFrame, single: bool, shingle: int) ->
                 own = pa.array([shingle_set(t, shingle).tobytes() for t in texts], pa.binary())
                 yield pa.RecordBatch.from_arrays([column(batch, "key").slice(lo, hi - lo), own], schema=schema)
 
-    sets = given.select("key", "text").mapInArrow(work, "key long, own binary")
+    sets = given.select("key", "text").mapInArrow(task(work), "key long, own binary")
     return stored(sets if single else sets.dropDuplicates(["key"]), "sets")
 
 
@@ -488,8 +488,8 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
             cols = [column(batch, c) for c in ("token", "at", "key", "root")]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(size), *(pa.array(np.ascontiguousarray(cells[:, i])) for i in range(len(words)))], names=["token", "at", "key", "root", "size", *words])
 
-    dealt = given.mapInArrow(deal, "token long, at long, key long, fp long, sketch binary").repartition("token").sortWithinPartitions("token", "at", "key")
-    found = stored(dealt.mapInArrow(first, "token long, x long, y long, fp long, sketch binary"), "found")
+    dealt = given.mapInArrow(task(deal), "token long, at long, key long, fp long, sketch binary").repartition("token").sortWithinPartitions("token", "at", "key")
+    found = stored(dealt.mapInArrow(task(first), "token long, x long, y long, fp long, sketch binary"), "found")
     sketches = found.where("sketch IS NOT NULL").select(F.col("x").alias("key"), F.col("y").alias("n"), "fp", "sketch")
     if total != distinct:
         sketches = stored(sketches.dropDuplicates(["key"]), "sketches")
@@ -518,7 +518,7 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -
         for best in (BEST, None):
             told = large.join(labels, F.col("key") == F.col("node"), "left").select("token", "at", "key", F.coalesce("root", "key").alias("root"))
             told = told.join(short, "key").select("token", "at", "key", "root", "sketch")
-            more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(partial(further, best=best), "a long, b long").distinct()
+            more = told.repartition("token").sortWithinPartitions("token", "at", "key").mapInArrow(task(partial(further, best=best)), "a long, b long").distinct()
             more = stored(more.join(tested, ["a", "b"], "left_anti"), "more")
             tested = tested.union(more)
             labels = joined(labels, more)
